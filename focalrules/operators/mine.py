@@ -8,7 +8,8 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from focalrules.functions.itemsets import from_key, key_of, level_of, splits
+from focalrules.functions.itemsets import from_key, items_of, key_of, level_of, splits
+from focalrules.session import checkpointed
 from focalrules.sources.relations import Relation
 
 CUBE_ATTRS = 7
@@ -73,25 +74,27 @@ def maximal(freq: DataFrame, attrs: list[str]) -> DataFrame:
 
 
 def levelwise(rel: Relation, cells: DataFrame, min_count: int, max_level: int | None = None) -> DataFrame:
-    """Level by level: sets of one more item whose subsets are all frequent, counted by a join with the cells' items; one job a level."""
+    """Level by level: sets of one more item whose subsets are all frequent, then counted; every level is checkpointed.
+
+    Two sets that agree but for their last items (in attribute order) give a candidate.
+    """
     from focalrules.operators.count import by_grouping
 
     attrs = rel.attrs
-    level = by_grouping(_singles(rel, cells), cells, attrs).filter(F.col("cnt") >= min_count).persist()
+    place = F.create_map(*(x for i, a in enumerate(attrs) for x in (F.lit(a), F.lit(i))))
+    level = checkpointed(by_grouping(_singles(rel, cells), cells, attrs).filter(F.col("cnt") >= min_count))
     out, n = [level], 1
     while n < (max_level or len(attrs)) and not level.isEmpty():
-        a, b = level.alias("a"), level.alias("b")
-        at = {x: i for i, x in enumerate(attrs)}
-        last = lambda side: F.greatest(*(F.when(F.col(f"{side}.{x}").isNotNull(), F.lit(i)) for x, i in at.items()))
-        la, lb = last("a"), last("b")
-        same = reduce(Column.__and__, (F.when((la == i) | (lb == i), F.lit(True)).otherwise(F.col(f"a.{x}").eqNullSafe(F.col(f"b.{x}"))) for x, i in at.items()))
-        prefix = [F.when(last(s) != i, F.col(f"{s}.{x}")) for s in "ab" for x, i in at.items()]
-        on = F.array_join(F.array_compact(F.array(*(F.concat(F.lit(f"{x}="), p) for x, p in zip(attrs, prefix[: len(attrs)])))), ";") == F.array_join(F.array_compact(F.array(*(F.concat(F.lit(f"{x}="), p) for x, p in zip(attrs, prefix[len(attrs) :])))), ";")
-        joined = a.join(b, on & (la < lb) & same).select(*(F.coalesce(F.col(f"a.{x}"), F.col(f"b.{x}")).alias(x) for x in attrs))
-        known = level.select(key_of(attrs).alias("part"))
-        parts = splits(joined, attrs).filter(F.size(F.split("part", ";")) == n)
-        sound = parts.join(known, "part", "left_semi").groupBy(*attrs).count().filter(F.col("count") == n + 1).select(*attrs)
-        level = by_grouping(sound, cells, attrs).filter(F.col("cnt") >= min_count).persist()
+        sets = level.select(items_of(attrs).alias("items"))
+        sets = sets.select(F.array_join(F.slice("items", 1, n - 1) if n > 1 else F.array().cast("array<string>"), ";").alias("stem"), F.element_at("items", -1).alias("last"), F.array_join("items", ";").alias("set"))
+        sets = sets.withColumn("at", place[F.substring_index("last", "=", 1)])
+        other = sets.select("stem", F.col("last").alias("added"), F.col("at").alias("then"))
+        grown = sets.join(other, "stem").filter(F.col("at") < F.col("then")).select(F.concat_ws(";", "set", "added").alias("set"))
+        wide = grown.select(*(c.alias(a) for a, c in from_key(F.col("set"), attrs).items()))
+        if n > 1:
+            parts = splits(wide, attrs).filter(F.size(F.split("part", ";")) == n)
+            wide = parts.join(sets.select(F.col("set").alias("part")), "part", "left_semi").groupBy(*attrs).count().filter(F.col("count") == n + 1).select(*attrs)
+        level = checkpointed(by_grouping(checkpointed(wide), cells, attrs).filter(F.col("cnt") >= min_count))
         out.append(level)
         n += 1
     return reduce(DataFrame.unionByName, out).withColumn("level", level_of(attrs)).select(*attrs, "cnt", "level")
@@ -160,14 +163,15 @@ def growth(rel: Relation, rows: DataFrame, min_share: float) -> DataFrame:
 
     baskets = rows.select(F.array(*(F.concat(F.lit(f"{a}="), F.col(a)) for a in rel.attrs)).alias("items"))
     found = FPGrowth(itemsCol="items", minSupport=min_share, numPartitions=max(8, rows.rdd.getNumPartitions())).fit(baskets).freqItemsets
-    picked = [F.get(F.transform(F.filter("items", lambda x, a=a: x.startswith(f"{a}=")), lambda x: F.substring_index(x, "=", -1)), F.lit(0)).alias(a) for a in rel.attrs]
+    value = lambda a: F.get(F.transform(F.filter("items", lambda x: x.startswith(f"{a}=")), lambda x: F.substring_index(x, "=", -1)), F.lit(0))
+    picked = [value(a).alias(a) for a in rel.attrs]
     return found.select(*picked, F.col("freq").cast("long").alias("cnt")).withColumn("level", level_of(rel.attrs))
 
 
 def sweep(freq: DataFrame, counts: dict[str, int]) -> DataFrame:
     """threshold, n: number of the given sets at each least count."""
     one = freq.agg(*(F.count_if(F.col("cnt") >= n).alias(name) for name, n in counts.items()))
-    return one.select(F.explode(F.create_map(*(x for name in counts for x in (F.lit(name), F.col(name))))).alias("threshold", "n"))
+    return one.select(F.explode(F.create_map(*(x for name in counts for x in (F.lit(name), F.col(f"`{name}`"))))).alias("threshold", "n"))
 
 
 def lengths(sets: DataFrame) -> DataFrame:

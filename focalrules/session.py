@@ -7,7 +7,7 @@ import tempfile
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -32,3 +32,11 @@ def ship_package(spark: SparkSession) -> None:
             z.write(file, str(file.relative_to(root.parent)))
     sc.addPyFile(at)
     _shipped.add(sc.applicationId)
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Cut the lineage through the folder of spark.checkpoint.dir; one of our own only where that isn't set."""
+    sc = df.sparkSession.sparkContext
+    if sc.getCheckpointDir() is None:
+        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    return df.checkpoint()
