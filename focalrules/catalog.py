@@ -553,9 +553,9 @@ def _(spark, sf):
 
 @query("work_grid_docs")
 def _(spark, sf):
-    """Nine requests at the smallest and largest size by four plans: the log that accuracy, regret and gains are worked out from."""
+    """Two requests, at the sizes 50% and 10%, by all plans: the log that accuracy, regret and gains are worked out from."""
     e = engine(spark, sf, "docs")
-    chosen = [x for x in workloads.grid("docs") if x[0].endswith(" 2000 8500")]
+    chosen = [x for x in workloads.grid("docs") if x[0] in ("docs 50% 2000 8500", "docs 10% 2000 8500")]
     return workloads.run_grid(e, chosen)
 
 
