@@ -551,19 +551,26 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "supp_bp int, kept int")
 
 
-@query("work_grid_docs")
-def _(spark, sf):
-    """Two requests, at the sizes 50% and 10%, by all plans: the log that accuracy, regret and gains are worked out from."""
-    e = engine(spark, sf, "docs")
-    chosen = [x for x in workloads.grid("docs") if x[0] in ("docs 50% 2000 8500", "docs 10% 2000 8500")]
-    return workloads.run_grid(e, chosen)
+_logs: dict[tuple, list] = {}
+_LOG_SCHEMA = "request string, setting string, plan string, seconds double, rules long, chosen int"
+
+
+def _grid_log(spark, sf, rel):
+    """All 36 requests of a relation by all six plans, run once a session: the log that accuracy, regret and gains are worked out from."""
+    at = (spark.sparkContext.applicationId, sf, rel)
+    if at not in _logs:
+        _logs[at] = workloads.run_grid(engine(spark, sf, rel), workloads.grid(rel)).collect()
+    return spark.createDataFrame(_logs[at], _LOG_SCHEMA)
+
+
+for _rel in workloads.GRIDS:
+    query(f"work_grid_{_rel}")(lambda spark, sf, rel=_rel: _grid_log(spark, sf, rel))
 
 
 @query("work_record_tests")
 def _(spark, sf):
-    e = engine(spark, sf, "docs")
-    chosen = [x for x in workloads.grid("docs") if x[0].endswith(" 2000 8500")]
-    return spark.createDataFrame(workloads.record_tests(e, chosen), "request string, plan string, record_tests long")
+    rows = workloads.record_tests(engine(spark, sf, "docs"), workloads.grid("docs"))
+    return spark.createDataFrame(rows, "request string, plan string, record_tests long")
 
 
 # Operators around the methods.
