@@ -480,7 +480,7 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "request string, plan string")
 
 
-#: A stored run log (times can't be reproduced): request, setting, plan, seconds, chosen.
+#: A synthetic run log, to check the measures against their SQL; its seconds are made up: request, setting, plan, seconds, chosen.
 _LOG = [(f"q{i}", f"s{i % 3}", p, round(1 + ((i * 7 + j * 5) % 11) / 4 + (0.5 if p == "basic" else 0), 3), int(j == (i * 5) % 6)) for i in range(12) for j, p in enumerate(six.PLANS)]
 _LOG_SQL = f"WITH log AS (SELECT * FROM (VALUES {', '.join(str(r) for r in _LOG)}) v(request, setting, plan, seconds, chosen)), best AS (SELECT request, min(seconds)::DOUBLE AS best_s FROM log GROUP BY 1)"
 
@@ -567,6 +567,11 @@ for _rel in workloads.GRIDS:
     query(f"work_grid_{_rel}")(lambda spark, sf, rel=_rel: _grid_log(spark, sf, rel))
 
 
+for _rel in workloads.GRIDS:
+    for _name, _f in (("accuracy", measures.accuracy), ("regret", measures.regret), ("fixed_plan_regret", measures.fixed_regret), ("gain", measures.gain), ("majority", measures.majority), ("times", measures.mean_times)):
+        query(f"grid_{_name}_{_rel}")(lambda spark, sf, rel=_rel, f=_f: f(_grid_log(spark, sf, rel)))
+
+
 @query("work_record_tests")
 def _(spark, sf):
     rows = workloads.record_tests(engine(spark, sf, "docs"), workloads.grid("docs"))

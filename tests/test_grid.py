@@ -27,3 +27,9 @@ def runs(spark, monkeypatch):
 def test_whole_grid(spark, runs, rel):
     assert catalog.QUERIES[f"work_grid_{rel}"](spark, SF).count() == 36 * 6
     assert runs == [(rel, [name for name, _ in workloads.grid(rel)], tuple(six.PLANS))] and len(set(runs[0][1])) == 36
+
+
+def test_measures_of_the_grid_run_it_once(spark, runs):
+    of = {name: catalog.QUERIES[f"grid_{name}_docs"](spark, SF).collect() for name in ("accuracy", "regret", "fixed_plan_regret", "gain", "majority", "times")}
+    assert len(runs) == 1 and [(r.numerator, r.denominator) for r in of["accuracy"]] == [(36, 36)]
+    assert len(of["regret"]) == 36 and all(r.extra == 0 for r in of["regret"]) and len(of["fixed_plan_regret"]) == len(of["gain"]) == 6
