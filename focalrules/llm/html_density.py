@@ -203,7 +203,7 @@ def content_node(root: Node) -> Node:
         node = todo.pop()
         for part in node.parts:
             if not isinstance(part, str) and not part.cut:
-                if part.density >= threshold and part.total > 0 and part.parent is not best:
+                if part.density >= threshold and part.parent is not best:
                     on_path, up = False, best
                     while up is not None and not on_path:
                         on_path, up = up is part, up.parent
@@ -243,7 +243,11 @@ def _is_link_list(node: Node) -> bool:
 
 
 def blocks(node: Node) -> list[str]:
-    """The text of each block below a node in page order, white space collapsed; blocks without text are left out."""
+    """The text of each block below a node in page order, white space collapsed; blocks without text are left out.
+
+    Lists of links are left out of a whole page only: those in an article (its sources, say) belong to it.
+    """
+    page = node.parent is None or node.name in ("body", "html")
     out: list[str] = []
     line: list[str] = []
 
@@ -266,7 +270,7 @@ def blocks(node: Node) -> list[str]:
             line.append(part)
         elif part.name == "br":
             line.append(" ")
-        elif not (part.cut or part is not node and _is_link_list(part)):
+        elif not (part.cut or page and part is not node and _is_link_list(part)):
             if part.name in BLOCK:
                 end()
             todo.append(iter(part.parts))
