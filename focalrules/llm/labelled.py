@@ -23,3 +23,18 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label_col: str, held_out
     found = texts.join(F.broadcast(known), F.col("_doc") == F.col("_id"))
     one = found.groupBy("_order", "_id", "label").agg(F.min("text").alias("text"))
     return one.orderBy("_order", "_id").limit(rows).select("text", "label")
+
+
+def within_bytes(batches, most: int):
+    """(text, label) rows of Arrow batches in order, until their texts have `most` characters together; at least one row."""
+    held = 0
+    for batch in batches:
+        for at in range(0, batch.num_rows, 64):
+            if held >= most:
+                return
+            part = batch.slice(at, 64)
+            for text, label in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                if held and held + len(text) > most:
+                    return
+                held += len(text)
+                yield text, label

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from focalrules.llm.common import batches_of
-from focalrules.llm.labelled import labelled_sample, remainder
+from focalrules.llm.labelled import labelled_sample, remainder, within_bytes
 
 _TOKEN = re.compile(r"[^\W_]+|(?:[^\w\s]|_)+")
 BITS = 20
@@ -96,14 +96,14 @@ def _values(found: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return at, values
 
 
-def fit(sample: DataFrame, order: int = 2, bits: int = BITS, epochs: int = 3) -> tuple[np.ndarray, np.ndarray]:
-    """Indices and weights of the features that matter, learned in one task from (text, label) rows."""
+def fit(sample: DataFrame, order: int = 2, bits: int = BITS, epochs: int = 3, train_bytes: int = 48 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """Indices and weights of the features that matter, learned in one task from (text, label) rows, as many as fit into train_bytes."""
 
     def train(batches):
         hashes, kept = _Hashes(), []
-        for batch in batches:
-            for part in batches_of(batch, 256):
-                kept += [(*_values(features(t, hashes, order, bits)), y) for t, y in zip(part.column(0).to_pylist(), part.column(1).to_pylist())]
+        for text, label in within_bytes(batches, train_bytes):
+            at, values = _values(features(text, hashes, order, bits))
+            kept.append((at.astype(np.int32), values.astype(np.float32), label))
         share = sum(y for *_, y in kept) / len(kept) if kept else 0.5
         w = np.zeros(1 << bits)
         if 0 < share < 1:

@@ -1,8 +1,10 @@
 """Toxicity of texts: a weighted lexicon, matched by one automaton after folding look-alikes.
 
 Texts are folded (compatibility forms, lower case, no accents, look-alike letters of other scripts, and in tokens with letters the digits
-and signs that stand for letters) into tokens joined by single spaces. The lexicon has whole words and beginnings of words with weights,
-log-odds learned from a bounded sample of labelled texts; an exception phrase hides the terms inside it. A score is the logistic of the sum
+and signs that stand for letters) into tokens joined by single spaces. The digit 1 stands for i or l: a text with such tokens has two
+readings of the same length, and a place counts by the better of them. The lexicon has whole words and beginnings of words with weights,
+log-odds of their rates among the words of toxic and clean texts, learned from a bounded sample of labelled texts; an exception phrase,
+given or learned (two words that hold a term and are found in clean texts only), hides the terms inside it. A score is the logistic of the sum
 of the weights of all matches over the square root of the number of tokens, calibrated on the same sample.
 
 Cases: null and empty texts match nothing and get the score of no match; texts are used whole; ties are none, for matches are summed; rows
@@ -22,15 +24,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from focalrules.llm.common import batches_of
-from focalrules.llm.labelled import labelled_sample, remainder
+from focalrules.llm.labelled import labelled_sample, remainder, within_bytes
 
 # Letters of other scripts that look like Latin ones, and signs that stand for letters.
 LOOKALIKES = str.maketrans(
     "аеорсухіјѕԁһӏԛԝвкмнтгьαβεικνορτυχωγℓıßøłđ",
     "aeopcyxijsdhlqwbkmhtrbabeiknoptuxwylisold",
 )
-SIGNS = str.maketrans("013457@$!", "oieastasi")
-#: Phrases in which a term isn't meant.
+SIGNS = str.maketrans("03457@$!", "oeastasi")
+#: Phrases in which a term isn't meant, beside those learned.
 EXCEPTIONS = ("trash can", "trash bin", "clown fish", "clown college", "idiot proof", "scum line", "pond scum", "net loser", "losers bracket")
 
 
@@ -53,22 +55,22 @@ _LETTER = re.compile(r"[^\W\d_]")
 
 
 def fold(text: str) -> list[str]:
-    """Folded tokens; one with the digit 1 comes in both readings, i and l."""
+    """Folded tokens, the digit 1 in tokens with letters left as it is (see readings)."""
     if not text.isascii():
         if not _FOLDING:
             _FOLDING.update(_folding())
         text = text.translate(_FOLDING)
     tokens = _TOKEN.findall(text.lower())
-    if not _SIGNED.search(text):
-        return tokens
-    out = []
-    for x in tokens:
-        if not x.isalpha() and _SIGNED.search(x) and _LETTER.search(x):
-            if "1" in x:
-                out.append(x.replace("1", "l").translate(SIGNS))
-            x = x.translate(SIGNS)
-        out.append(x)
-    return out
+    if _SIGNED.search(text):
+        tokens = [x.translate(SIGNS) if not x.isalpha() and _SIGNED.search(x) and _LETTER.search(x) else x for x in tokens]
+    return tokens
+
+
+def readings(tokens: list[str]) -> tuple[str, ...]:
+    """The text of the tokens between single spaces; two of them, of one length, where a 1 in a word may be i or l."""
+    if not any("1" in x and not x.isdigit() for x in tokens):
+        return (f" {' '.join(tokens)} ",)
+    return tuple(f" {' '.join(x if x.isdigit() else x.replace('1', y) for x in tokens)} " for y in "il")
 
 
 class Lexicon:
@@ -83,7 +85,7 @@ class Lexicon:
         for term, weight in terms.items():
             self.automaton.add_word(term, (len(term), weight))
         for phrase in self.exceptions:
-            key = f" {' '.join(fold(phrase))} "
+            key = readings(fold(phrase))[0]
             if key.strip():
                 self.automaton.add_word(key, (len(key), None))
         if len(self.automaton):
@@ -94,14 +96,18 @@ class Lexicon:
         if not len(self.automaton):
             return 0.0
         hidden, found = [], {}
-        for end, (size, weight) in self.automaton.iter(f" {' '.join(tokens)} "):
-            start = end - size + 1
-            if weight is None:
-                hidden.append((start, end))
-            else:
-                found[start] = max(weight, found.get(start, 0.0))
-        if hidden:
-            found = {at: w for at, w in found.items() if not any(a <= at < b for a, b in hidden)}
+        for text in readings(tokens):
+            for end, (size, weight) in self.automaton.iter(text):
+                start = end - size + 1
+                if weight is None:
+                    hidden.append((start, end))
+                else:
+                    found[start] = max(weight, found.get(start, 0.0))
+        if hidden and found:
+            covered = set()
+            for a, b in hidden:
+                covered.update(range(a, b))
+            found = {at: w for at, w in found.items() if at not in covered}
         return sum(found.values())
 
     def measure(self, tokens: list[str]) -> float:
@@ -118,46 +124,70 @@ class Lexicon:
         return Lexicon(*json.loads(text))
 
 
-def learn_lexicon(texts: list[str], labels: list[int], support: int = 8, least: float = 4.0, beginnings=range(4, 8)) -> Lexicon:
-    """Words in at least `support` toxic texts with log-odds of at least `least`, and beginnings shared by many such words."""
+def learn_lexicon(texts: list[str], labels: list[int], support: float = 0.01, least: float = 2.0, z: float = 3.0, beginnings=range(4, 8), exceptions=EXCEPTIONS) -> Lexicon:
+    """Words and beginnings of words that are in a share `support` of the toxic texts (3 at least), in more of them than of the clean ones by
+    `z` standard errors of the log-odds, and whose log-odds among words is `least` or more.
+
+    Log-odds are of rates among all words, so a word that long clean texts hold by chance may still be a term. A beginning is a term if it
+    is more than one word, and words that it explains aren't.
+    """
     toxic, clean = labels.count(1), labels.count(0)
     if not toxic or not clean:
         share = toxic / len(labels) if labels else 0.5
         return Lexicon({}, offset=0.0 if not labels else 6.0 if share else -6.0)
-    folded = [fold(x) for x in texts]
-    sets = [set(x) for x in folded]
-
-    def keys(words: set[str]) -> set[str]:
-        return {f" {x} " for x in words if len(x) > 2} | {f" {x[:n]}" for x in words for n in beginnings if len(x) > n}
-
-    in_toxic: Counter[str] = Counter()
-    for words, y in zip(sets, labels):
-        if y:
-            in_toxic.update(keys(words))
-    in_toxic = Counter({k: n for k, n in in_toxic.items() if n >= support})
-    in_clean: Counter[str] = Counter()
-    for words, y in zip(sets, labels):
-        if not y:
-            in_clean.update(k for k in keys(words) if k in in_toxic)
-    odds = {k: math.log((n + 0.5) / (toxic + 1)) - math.log((in_clean[k] + 0.5) / (clean + 1)) for k, n in in_toxic.items()}
+    known: dict[str, str] = {}
+    folded = [[known.setdefault(x, x) for x in fold(text)] for text in texts]
+    counts, documents = (Counter(), Counter()), (Counter(), Counter())
+    for y in (1, 0):
+        for tokens in (x for x, label in zip(folded, labels) if label == y):
+            counts[y].update(tokens)
+            documents[y].update({k for x in set(tokens) for k in _keys(x, beginnings) if y or k in documents[1]})
+    totals = [sum(x.values()) for x in counts]
+    enough = max(3, math.ceil(support * toxic))
+    terms_of = {k for k, n in documents[1].items() if n >= enough and _stands_out(n, toxic, documents[0][k], clean, z)}
+    rates: tuple[Counter, Counter] = (Counter(), Counter())
+    for y in (0, 1):
+        for x, n in counts[y].items():
+            for k in _keys(x, beginnings):
+                if k in terms_of:
+                    rates[y][k] += n
+    odds = {k: math.log((n + 0.5) / (totals[1] + 1)) - math.log((rates[0][k] + 0.5) / (totals[0] + 1)) for k, n in rates[1].items()}
     odds = {k: w for k, w in odds.items() if w >= least}
-    words = {k for k in odds if k[-1] == " "}
-    leading: dict[str, int] = {}  # beginning -> texts of its most frequent word
-    for w in words:
-        for n in beginnings:
-            leading[w[: n + 1]] = max(leading.get(w[: n + 1], 0), in_toxic[w])
-    terms = {}
+    leading: dict[str, int] = {}  # beginning -> occurrences of its most frequent word
+    for x, n in counts[1].items():
+        for k in _keys(x, beginnings):
+            if k[-1] != " ":
+                leading[k] = max(leading.get(k, 0), n)
+    terms: dict[str, float] = {}
     for k in sorted(odds, key=lambda k: (len(k), k)):
         if any(k[:n] in terms and terms[k[:n]] + 0.5 >= odds[k] for n in range(2, len(k))):
             continue  # a shorter beginning has it
-        if k not in words and in_toxic[k] < 1.5 * leading.get(k, 0):
+        if k[-1] != " " and rates[1][k] < 1.5 * leading[k]:
             continue  # one word makes up that beginning
         terms[k] = round(odds[k], 4)
-    lexicon = Lexicon(terms)
+    lexicon = Lexicon(terms, [*exceptions, *_learned_exceptions(terms, folded, labels, enough)])
     lexicon.offset, lexicon.slope = _calibrated([lexicon.measure(x) for x in folded], labels)
     return lexicon
 
 
+def _keys(word: str, beginnings) -> list[str]:
+    return [f" {word} "] * (len(word) > 2) + [f" {word[:n]}" for n in beginnings if len(word) > n]
+
+
+def _stands_out(a: int, of_a: int, b: int, of_b: int, z: float) -> bool:
+    odds = math.log((a + 0.5) / (of_a + 1)) - math.log((b + 0.5) / (of_b + 1))
+    return odds >= z * math.sqrt(1 / (a + 0.5) + 1 / (b + 0.5))
+
+
+def _learned_exceptions(terms: dict[str, float], folded: list[list[str]], labels: list[int], enough: int) -> list[str]:
+    """Pairs of neighbouring words that hold a term, in at least `enough` clean texts and no toxic one."""
+    words = {k.strip() for k in terms if k[-1] == " "}
+    pairs: tuple[Counter, Counter] = (Counter(), Counter())
+    for tokens, y in zip(folded, labels):
+        pairs[y].update({(a, b) for a, b in zip(tokens, tokens[1:]) if a in words or b in words})
+    return sorted(f"{a} {b}" for (a, b), n in pairs[0].items() if n >= enough and not pairs[1][a, b])
+
+
 def _calibrated(xs: list[float], ys: list[int], ridge: float = 1e-3) -> tuple[float, float]:
     """Logistic regression in one variable by damped Newton steps."""
     import numpy as np
@@ -173,14 +203,14 @@ def _calibrated(xs: list[float], ys: list[int], ridge: float = 1e-3) -> tuple[fl
     return float(w[0]), float(w[1])
 
 
-def fit(sample: DataFrame) -> Lexicon:
-    """The lexicon learned in one task from (text, label) rows."""
+def fit(sample: DataFrame, train_bytes: int = 48 << 20) -> Lexicon:
+    """The lexicon learned in one task from (text, label) rows, of which as many are used as fit into train_bytes."""
 
     def train(batches):
         texts, labels = [], []
-        for batch in batches:
-            texts += batch.column(0).to_pylist()
-            labels += batch.column(1).to_pylist()
+        for text, label in within_bytes(batches, train_bytes):
+            texts.append(text)
+            labels.append(label)
         yield pa.RecordBatch.from_arrays([pa.array([learn_lexicon(texts, labels).to_json()])], names=["model"])
 
     rows = sample.mapInArrow(train, "model string").collect()
@@ -204,6 +234,6 @@ def score_toxicity(docs: DataFrame, lexicon: Lexicon, held_out: Column, id_col:
 
 
 def classify_toxicity(docs: DataFrame, labels: DataFrame, modulus: int = 5, held: int = 0, train_rows: int = 8000, label_col: str = "toxic", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Learn from labelled rows whose id's crc32 modulo `modulus` isn't `held`, at most train_rows of them, and score all rows."""
+    """Learn from labelled rows whose id's crc32 modulo `modulus` isn't `held`, at most train_rows of them (and 48 MB), and score all rows."""
     held_out = remainder(id_col, modulus) == held
     return score_toxicity(docs, fit(labelled_sample(docs, labels, label_col, held_out, train_rows, id_col, text_col)), held_out, id_col, text_col)

@@ -60,7 +60,7 @@ def test_leaks(spark, docs):
             if n and max(sum((collections.Counter(s[j : j + n]) & g).values()) / sum((collections.Counter(s[j : j + n]) | g).values()) for j in range(len(s) - n + 1)) >= 0.8:
                 want.add((r.doc_id, i))
     found = decontaminate.leaks_by_document(rows, bench)
-    assert {(r.doc_id, r.item_id) for r in found.collect()} == want and len(want) == 5 or len(want) > 5
+    assert {(r.doc_id, r.item_id) for r in found.collect()} == want and len(want) >= 5
     kept = decontaminate.without_leaks(rows, bench)
     assert kept.count() == rows.count() - sum((r.doc_id, i) in want for r in rows.collect() if r.doc_id in (100, 101, 103) or r.doc_id is None and r.text == items[0][1] for i in (1, 2)) and kept.columns == rows.columns
     assert decontaminate.leaks_by_document(rows, bench.limit(0)).count() == 0 and decontaminate.leaks_by_document(rows.limit(0), bench).count() == 0
@@ -85,6 +85,26 @@ def test_nearest(spark):
     assert forest.nearest(df.limit(0)).count() == 0
 
 
+def test_nearest_with_production_share(spark):
+    """Clusters around centres; the floor is off, so ranges are what finds the neighbours, whatever the input's partitions."""
+    rng = np.random.default_rng(2)
+    x = np.repeat(rng.standard_normal((40, 32)), 100, axis=0) + 0.3 * rng.standard_normal((4000, 32))
+    df = spark.createDataFrame([(i, v.tolist(), "q", 0.5) for i, v in enumerate(x)], "vec_id long, embedding array<double>, query_id string, score double")
+    found = {tuple(r) for r in forest.nearest(df, floor=0).collect()}
+    assert found == {tuple(r) for r in forest.nearest(df.repartition(7), floor=0).collect()} == {tuple(r) for r in forest.nearest(df, floor=0, query_bytes=3000).collect()}
+    hits = 0
+    for q in range(0, 4000, 100):
+        d = ((x - x[q]) ** 2).sum(axis=1)
+        d[q] = np.inf
+        hits += len({v for i, _, v, _ in found if i == q} & set(np.argsort(d)[:10].tolist()))
+    assert hits >= 0.9 * 400
+
+
+def test_rows_that_repeat_an_id_are_candidates(spark):
+    df = spark.createDataFrame([(0, [1.0, 0.0]), (0, [1.0, 0.0]), (0, [1.0, 0.1]), (7, [1.0, 0.2]), (7, [1.0, 0.2])], "vec_id long, embedding array<double>")
+    assert [(r["rank"], r.vec_id, round(r.score, 6)) for r in forest.nearest(df).orderBy("rank").collect()] == [(1, 0, 0.0), (2, 0, 0.1), (3, 7, 0.2), (4, 7, 0.2)]
+
+
 def test_mix(docs):
     found = mixing.mix_documents(docs)
     rows = found.collect()

@@ -110,7 +110,21 @@ def test_flow_is_of_least_cost():
 
 
 def test_folding():
-    assert toxicity.fold("Ｉｄíöt  TRА$H 1d10t l0ser 2024!") == ["idiot", "trash", "ldlot", "idiot", "loser", "2024"]
+    tokens = toxicity.fold("Ｉｄíöt  TRА$H 1d10t l0ser 2024 11!")
+    assert toxicity.readings(tokens) == (" idiot trash idiot loser 2024 11 ", " idiot trash ldlot loser 2024 11 ")
+    assert toxicity.readings(["plain"]) == (" plain ",)
+
+
+def test_a_phrase_with_a_digit_one_is_still_an_exception():
+    lexicon = toxicity.Lexicon({" trash ": 3.0, " loser ": 2.0}, ["trash bin"])
+    assert lexicon.matched(toxicity.fold("a tr4sh b1n")) == 0.0 and lexicon.matched(toxicity.fold("a 1oser in tr4sh")) == 5.0
+
+
+def test_exceptions_are_learned_from_clean_texts():
+    clean = [f"the scum line of pond {i} is low" for i in range(40)] + [f"nothing here {i}" for i in range(400)]
+    toxic = [f"you scum you {i}" for i in range(60)]
+    lexicon = toxicity.learn_lexicon(clean + toxic, [0] * 440 + [1] * 60, least=1.0, exceptions=())
+    assert "scum line" in lexicon.exceptions and lexicon.matched(["scum", "line"]) == 0.0 < lexicon.matched(["you", "scum"])
 
 
 def test_lexicon():
