@@ -2,8 +2,9 @@
 
 A BPE model without any piece that has a word mark after another character never merges across the start of a word. A text then falls
 into independent pre-tokens, each a run of spaces with what follows up to the next space, and its number of tokens is the sum over
-them. Tier one is a broadcast table with the lengths of frequent pre-tokens, of bounded size; tier two is a cache in each Python worker,
-filled by encoding what the table lacks. No pre-token is ever shuffled; texts are read once.
+them. Tier one is a broadcast table with the lengths of frequent pre-tokens, of bounded size, counted by the driver in the beginnings of the
+first rows it gets; tier two is a cache in each Python worker, filled by encoding what the table lacks. Both only save work: results depend
+on neither. Nothing is shuffled. Models whose pre-tokens aren't independent are given whole texts.
 
 Cases: null text counts as empty, empty text has no token; texts of any length are cut at spaces only; rows that repeat are counted each;
 an empty table gives an empty result; other columns of the input are ignored, whatever their names.
@@ -33,20 +34,32 @@ def pretokens(text: str) -> list[str]:
     return text.split(" ")
 
 
+#: Texts that models with other rules for spaces or characters split otherwise.
+PROBES = ("a", " a", "a ", "  a  b ", "a\tb\n\nc", "\n", " \n ", "ﬁ Ａ ① é e\u0301", "x\u00a0y\u3000z", "<s> </s> <unk>", "1 23  456", "\u200bq\ufeff")
+
+
 def splits_at_spaces(processor) -> bool:
-    """Whether pre-tokens of this model are independent."""
-    return not any(MARK in piece.lstrip(MARK) for piece in map(processor.id_to_piece, range(processor.get_piece_size())))
+    """Whether pre-tokens of this model are independent: by its pieces, and by counts of texts that models with other rules split otherwise."""
+    if any(MARK in piece.lstrip(MARK) for piece in map(processor.id_to_piece, range(processor.get_piece_size()))):
+        return False
+    lengths = _Lengths(processor, {}, 1000)
+    for text in PROBES:
+        split = pretokens(text)
+        lengths.learn(set(split))
+        if sum(map(lengths.__getitem__, split)) != len(processor.encode(text)):
+            return False
+    return True
 
 
 class _Lengths(dict):
-    """Pre-token -> number of tokens. Batches add what they lack; over `most` entries, those added are forgotten."""
+    """Pre-token -> number of tokens. Batches add what they lack; over `most` entries, those added are forgotten; long ones after each batch."""
 
-    def __init__(self, proto: bytes, frequent: dict[str, int], most: int):
-        import sentencepiece
+    LONG = 64
 
+    def __init__(self, model, frequent: dict[str, int], most: int):
         super().__init__(frequent)
-        self.frequent, self.most = frequent, most + len(frequent)
-        self.model = sentencepiece.SentencePieceProcessor(model_proto=proto)
+        self.frequent, self.most, self.model = frequent, most + len(frequent), model
+        self.long: list[str] = []
         # a lone space becomes a mark by itself, which encode() can't be given alone: measure it before a line break
         self.frequent.setdefault("", len(self.model.encode("\n")) - _plain(self.model, "\n"))
         self[""] = self.frequent[""]
@@ -55,7 +68,11 @@ class _Lengths(dict):
         if len(self) > self.most:
             self.clear()
             self.update(self.frequent)
+        else:
+            for x in self.long:
+                del self[x]
         missing = [x for x in tokens if x not in self]
+        self.long = [x for x in missing if len(x) > self.LONG]
         if missing:
             for x, ids in zip(missing, self.model.encode(missing, num_threads=1)):
                 self[x] = len(ids)
@@ -71,31 +88,23 @@ _worker: dict[tuple, _Lengths] = {}
 
 def _lengths(proto: bytes, packed: tuple[str, bytes], most: int, key: str) -> _Lengths:
     if (key, most) not in _worker:
+        import sentencepiece
+
         _worker.clear()
         names, sizes = packed
-        _worker[key, most] = _Lengths(proto, dict(zip(names.split(MARK), sizes)) if sizes else {}, most)
+        model = sentencepiece.SentencePieceProcessor(model_proto=proto)
+        _worker[key, most] = _Lengths(model, dict(zip(names.split(MARK), sizes)) if sizes else {}, most)
     return _worker[key, most]
 
 
-def frequent_pretokens(docs: DataFrame, text_col: str, rows: int, most: int) -> list[str]:
-    """The most frequent short pre-tokens of the first `rows` rows found. They only warm the lookup: results do not depend on them."""
+def frequent_pretokens(docs: DataFrame, text_col: str, rows: int, most: int, chars: int = 4096) -> list[str]:
+    """The most frequent short pre-tokens in the first `chars` characters of the first `rows` rows found, which the driver takes without a shuffle."""
+    from collections import Counter
 
-    def count(batches):
-        from collections import Counter
-
-        seen: Counter[str] = Counter()
-        for batch in batches:
-            for part in batches_of(batch, 256):
-                for text in part.column(0).to_pylist():
-                    seen.update(x for x in pretokens(text) if 0 < len(x) <= 32)
-            if len(seen) > 8 * most:
-                seen = Counter(dict(seen.most_common(4 * most)))
-        best = seen.most_common(most)
-        yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in best], pa.string()), pa.array([n for _, n in best], pa.int64())], names=["token", "n"])
-
-    some = docs.select(F.coalesce(F.col(text_col), F.lit("")).alias("text")).limit(rows)
-    found = some.mapInArrow(count, "token string, n long").groupBy("token").agg(F.sum("n").alias("n"))
-    return [r.token for r in found.orderBy(F.desc("n"), "token").limit(most).collect()]
+    seen: Counter[str] = Counter()
+    for r in docs.select(F.substring(F.coalesce(F.col(text_col), F.lit("")), 1, chars).alias("text")).limit(rows).collect():
+        seen.update(x for x in pretokens(r.text) if 0 < len(x) <= 32)
+    return [x for x, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))[:most]]
 
 
 def count_tokens(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text", limit: int = 4096, warm_rows: int = 2000, table_size: int = 32_768, cache_size: int = 200_000) -> DataFrame:

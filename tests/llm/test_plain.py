@@ -15,12 +15,33 @@ def model():
     return sentencepiece.SentencePieceProcessor(model_file=str(_tokenizer_assets.path("piece_bpe_32k.model")))
 
 
-def test_pretokens_are_independent():
-    from focalrules import _tokenizer_assets
+def test_models_with_other_rules_for_spaces_get_whole_texts():
+    class Other:
+        """Drops spaces at the ends, as models that don't keep extra spaces do."""
+
+        def __init__(self, inner):
+            self.inner = inner
+
+        def __getattr__(self, name):
+            return getattr(self.inner, name)
+
+        def encode(self, text, **how):
+            return self.inner.encode(text.strip() if isinstance(text, str) else text, **how)
 
-    with open(_tokenizer_assets.path("piece_bpe_32k.model"), "rb") as f:
-        lengths = token_counts._Lengths(f.read(), {}, 10_000)
+    assert not token_counts.splits_at_spaces(Other(model()))
+
+
+def test_long_pretokens_are_not_kept():
+    lengths = token_counts._Lengths(model(), {}, 10_000)
+    lengths.learn({"x" * 1000, "short"})
+    assert lengths["x" * 1000] > 1
+    lengths.learn({"other"})
+    assert "x" * 1000 not in lengths and "short" in lengths
+
+
+def test_pretokens_are_independent():
     whole = model()
+    lengths = token_counts._Lengths(whole, {}, 10_000)
     assert token_counts.splits_at_spaces(whole)
     rng = random.Random(0)
     pieces = ["a", "the", " ", "  ", "\n", "▁", "é", "<s>", "</s>", "<unk>", "中", "😀", "\x00", "\t", "ing", "<0x0A>"]
