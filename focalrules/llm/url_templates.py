@@ -1,10 +1,10 @@
 """Filter of pages by their URLs: rules first, then a path-template tree for each host.
 
-Segments of a path become template segments by replacing runs of digits; what lies below `DEPTH` segments is one tail mark. Level by level,
-a branch is merged into its parent's wildcard if it is rare or if its labelled purity doesn't differ from that of its siblings (a
-two-proportion test on smoothed rates), else it is kept. A template whose smoothed labelled purity is under the threshold is rejected.
-Labels are 1 (good) and 0 (bad); in the query over pages they come from the rules. DataFrame functions only: counts of branches are
-aggregated before they are joined, and no host meets in one task.
+Segments of a path become template segments by replacing runs of digits; all that lies below `DEPTH` segments is the last one. Level by level,
+a branch is merged into its parent's wildcard if it is rare, has no label or if its labelled purity doesn't differ from that of its
+siblings (a two-proportion test on smoothed rates), else it is kept. A template whose smoothed labelled purity is under the threshold is
+rejected. Labels are 1 (good) and 0 (bad); in the query over pages they come from the rules. DataFrame functions only: the pages are read
+once for the distinct templates with their counts, which are checkpointed, and once for the verdicts; a host's branches are salted.
 
 Cases: null URLs and URLs without :// have an empty host and path, fit no rule and share one template; very long paths are used whole for
 rules; ties can't occur, for the longest rule wins and rules differ; equal rows are judged each; an empty table gives an empty result;
@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from focalrules.llm.common import checkpointed
+
 #: Rules of the pages query (verdict, host, path).
 RULES = (
     ("allow", "org", "/"),
@@ -25,6 +27,8 @@ RULES = (
     ("block", "com", "/de/"),
 )
 DEPTH = 3
+SALTS = 16
+_NAMES = [f"t{i}" for i in range(1, DEPTH + 2)]
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -46,37 +50,37 @@ def longest_rule(host: Column, path: Column, rules) -> tuple[Column, Column]:
 
 
 def _levels(path: Column) -> list[Column]:
-    """Template segments 1 to DEPTH and the tail mark; null where the path has ended."""
+    """Template segments 1 to DEPTH and the rest of the path; null where the path has ended."""
     parts = F.filter(F.split(path, "/"), lambda x: x != "")
-    out = [F.regexp_replace(F.get(parts, F.lit(i)), "[0-9]+", "#") for i in range(DEPTH)]
-    return [*out, F.when(F.size(parts) > DEPTH, "+")]
+    out = [F.get(parts, F.lit(i)) for i in range(DEPTH)] + [F.when(F.size(parts) > DEPTH, F.array_join(F.slice(parts, DEPTH + 1, F.size(parts)), "/"))]
+    return [F.regexp_replace(x, "[0-9]+", "#") for x in out]
 
 
 def template_tree(labelled: DataFrame, support: int = 5, z: float = 1.96) -> DataFrame:
-    """From rows (host, t1.., tail, label or null) to one row for each distinct (host, t1.., tail): merged names m1.. and the template's n, labels, good."""
-    keys = ["host", *(f"t{i}" for i in range(1, DEPTH + 1)), "tail"]
-    leaves = labelled.groupBy(*keys).agg(F.count("*").alias("n"), F.count("label").alias("labels"), F.coalesce(F.sum("label"), F.lit(0)).cast("long").alias("good"))
+    """From rows (host, t1.., label or null) to one row for each distinct (host, t1..): merged names m1.. and the template's n, labels, good."""
+    leaves = checkpointed(labelled.groupBy("host", *_NAMES).agg(F.count("*").alias("n"), F.count("label").alias("labels"), F.coalesce(F.sum("label"), F.lit(0)).cast("long").alias("good")))
     parents = ["host"]
-    for i in range(1, DEPTH + 1):
-        child, merged = f"t{i}", f"m{i}"
+    for i, child in enumerate(_NAMES, 1):
+        merged = f"m{i}"
         sums = [F.sum(x).alias(x) for x in ("n", "labels", "good")]
         branches = leaves.filter(F.col(child).isNotNull()).groupBy(*parents, child).agg(*sums)
         whole = branches.groupBy(*parents).agg(F.sum("labels").alias("all_labels"), F.sum("good").alias("all_good"))
-        same = _null_safe(branches, whole, parents)
-        branches = branches.join(whole.withColumnsRenamed({k: f"_{k}" for k in parents}), same).drop(*(f"_{k}" for k in parents))
+        salted = whole.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        same = _null_safe(branches, whole, parents) & (F.pmod(F.hash(child), F.lit(SALTS)) == F.col("salt"))
+        branches = branches.join(salted.withColumnsRenamed({k: f"_{k}" for k in parents}), same).drop(*(f"_{k}" for k in parents), "salt")
         rest, rest_good = F.col("all_labels") - F.col("labels"), F.col("all_good") - F.col("good")
         p_child = (F.col("good") + 1) / (F.col("labels") + 2)
         p_rest = (rest_good + 1) / (rest + 2)
         p = (F.col("all_good") + 1) / (F.col("all_labels") + 2)
         apart = F.abs(p_child - p_rest) / F.sqrt(p * (1 - p) * (1 / (F.col("labels") + 2) + 1 / (rest + 2)))
-        names = branches.select(*parents, child, F.when((F.col("n") < support) | (apart < z), "*").otherwise(F.col(child)).alias(merged))
+        names = branches.select(*parents, child, F.when((F.col("n") < support) | (F.col("labels") == 0) | (apart < z), "*").otherwise(F.col(child)).alias(merged))
         on = _null_safe(leaves, names, [*parents, child])
         leaves = leaves.join(names.withColumnsRenamed({k: f"_{k}" for k in [*parents, child]}), on, "left").drop(*(f"_{k}" for k in [*parents, child]))
+        leaves = checkpointed(leaves)
         parents = [*parents, merged]
-    template = [*parents, "tail"]
-    pooled = leaves.groupBy(*template).agg(*(F.sum(x).alias(f"{x}_all") for x in ("n", "labels", "good")))
-    on = _null_safe(leaves, pooled, template)
-    return leaves.join(pooled.withColumnsRenamed({k: f"_{k}" for k in template}), on).drop(*(f"_{k}" for k in template), "n", "labels", "good")
+    pooled = leaves.groupBy(*parents).agg(*(F.sum(x).alias(f"{x}_all") for x in ("n", "labels", "good")))
+    on = _null_safe(leaves, pooled, parents)
+    return leaves.join(pooled.withColumnsRenamed({k: f"_{k}" for k in parents}), on).drop(*(f"_{k}" for k in parents), "n", "labels", "good")
 
 
 def _null_safe(left: DataFrame, right: DataFrame, keys: list[str]) -> Column:
@@ -95,12 +99,11 @@ def judge_urls(pages: DataFrame, rules=RULES, labels: Column | None = None, thre
     rows = rows.withColumns({"rule": text, "says": says})
     if labels is None:
         rows = rows.withColumn("label", (F.col("says") == "allow").cast("int"))
-    names = [*(f"t{i}" for i in range(1, DEPTH + 1)), "tail"]
-    rows = rows.withColumns(dict(zip(names, _levels(F.col("path")))))
+    rows = rows.withColumns(dict(zip(_NAMES, _levels(F.col("path")))))
     tree = template_tree(rows)
     purity = (F.col("good_all") + good_prior) / (F.col("labels_all") + (good_prior + bad_prior))
-    shown = F.concat_ws("/", "host", *(f"m{i}" for i in range(1, DEPTH + 1)), "tail")
-    keys = ["host", *names]
+    shown = F.concat_ws("/", "host", *(f"m{i}" for i in range(1, DEPTH + 2)))
+    keys = ["host", *_NAMES]
     judged = tree.select(*(F.col(k).alias(f"_{k}") for k in keys), shown.alias("template"), purity.alias("purity"))
     out = rows.join(judged, _null_safe(rows, judged, keys))
     verdict = F.coalesce(F.col("says"), F.when(F.col("purity") < threshold, "block").otherwise("allow"))
@@ -114,25 +117,26 @@ def _oracle() -> str:
     rule = "CASE " + " ".join(f"WHEN {fits(h, p)} THEN '{h + p}'" for _, h, p in ordered) + " END"
     says = "CASE " + " ".join(f"WHEN {fits(h, p)} THEN '{v}'" for v, h, p in ordered) + " END"
     parts = "list_filter(string_split(path, '/'), lambda x: x <> '')"
-    levels = ", ".join(f"regexp_replace(list_extract(parts, {i}), '[0-9]+', '#', 'g') AS t{i}" for i in range(1, DEPTH + 1))
-    ts = [f"t{i}" for i in range(1, DEPTH + 1)]
+    cut = [*(f"list_extract(parts, {i})" for i in range(1, DEPTH + 1)), f"CASE WHEN len(parts) > {DEPTH} THEN array_to_string(parts[{DEPTH + 1}:], '/') END"]
+    levels = ", ".join(f"regexp_replace({x}, '[0-9]+', '#', 'g') AS {t}" for x, t in zip(cut, _NAMES))
+    ts = _NAMES
     sql = f"""WITH cut AS (SELECT page_id, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),
 named AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*', 0), '{_UPPER}', '{_LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM cut),
 ruled AS (SELECT *, {rule} AS rule, {says} AS says, {parts} AS parts FROM named),
-rows_ AS (SELECT page_id, host, path, rule, says, CASE WHEN says IS NULL THEN NULL WHEN says = 'allow' THEN 1 ELSE 0 END AS label, {levels}, CASE WHEN len(parts) > {DEPTH} THEN '+' END AS tail FROM ruled),
-l0 AS (SELECT host, {", ".join(ts)}, tail, count(*) AS n, count(label) AS labels, coalesce(sum(label), 0) AS good FROM rows_ GROUP BY ALL)"""
+rows_ AS (SELECT page_id, host, path, rule, says, CASE WHEN says IS NULL THEN NULL WHEN says = 'allow' THEN 1 ELSE 0 END AS label, {levels} FROM ruled),
+l0 AS (SELECT host, {", ".join(ts)}, count(*) AS n, count(label) AS labels, coalesce(sum(label), 0) AS good FROM rows_ GROUP BY ALL)"""
     parents = ["host"]
-    for i in range(1, DEPTH + 1):
+    for i in range(1, DEPTH + 2):
         ps = ", ".join(parents)
         sql += f""",
 b{i} AS (SELECT {ps}, t{i}, sum(n) AS n, sum(labels)::DOUBLE AS labels, sum(good)::DOUBLE AS good FROM l{i - 1} WHERE t{i} IS NOT NULL GROUP BY ALL),
 c{i} AS (SELECT *, sum(labels) OVER (PARTITION BY {ps}) AS al, sum(good) OVER (PARTITION BY {ps}) AS ag FROM b{i}),
-d{i} AS (SELECT {ps}, t{i}, CASE WHEN n < 5 OR abs((good + 1) / (labels + 2) - (ag - good + 1) / (al - labels + 2)) / sqrt((ag + 1) / (al + 2) * (1 - (ag + 1) / (al + 2)) * (1 / (labels + 2) + 1 / (al - labels + 2))) < 1.96 THEN '*' ELSE t{i} END AS m{i} FROM c{i}),
+d{i} AS (SELECT {ps}, t{i}, CASE WHEN n < 5 OR labels = 0 OR abs((good + 1) / (labels + 2) - (ag - good + 1) / (al - labels + 2)) / sqrt((ag + 1) / (al + 2) * (1 - (ag + 1) / (al + 2)) * (1 / (labels + 2) + 1 / (al - labels + 2))) < 1.96 THEN '*' ELSE t{i} END AS m{i} FROM c{i}),
 l{i} AS (SELECT l.*, d.m{i} FROM l{i - 1} l LEFT JOIN d{i} d ON {" AND ".join(f"l.{k} IS NOT DISTINCT FROM d.{k}" for k in [*parents, f"t{i}"])})"""
         parents.append(f"m{i}")
-    keys = ["host", *ts, "tail"]
+    keys = ["host", *ts]
     sql += f""",
-pooled AS (SELECT {", ".join(keys)}, concat_ws('/', {", ".join([*parents, "tail"])}) AS template, (sum(good) OVER w + 1.0) / (sum(labels) OVER w + 2.0) AS purity FROM l{DEPTH} WINDOW w AS (PARTITION BY {", ".join([*parents, "tail"])}))
+pooled AS (SELECT {", ".join(keys)}, concat_ws('/', {", ".join(parents)}) AS template, (sum(good) OVER w + 1.0) / (sum(labels) OVER w + 2.0) AS purity FROM l{DEPTH + 1} WINDOW w AS (PARTITION BY {", ".join(parents)}))
 SELECT r.page_id, r.host, r.path, r.rule, coalesce(r.says, CASE WHEN p.purity < 0.5 THEN 'block' ELSE 'allow' END) AS verdict, p.template, round(p.purity::DOUBLE, 6) AS purity
 FROM rows_ r JOIN pooled p ON {" AND ".join(f"r.{k} IS NOT DISTINCT FROM p.{k}" for k in keys)}"""
     return sql
