@@ -17,18 +17,19 @@ from pyspark.sql import functions as F
 from focalrules.llm.common import checkpointed, running_offsets
 
 
-def interleave(rows: DataFrame, strata: str, order_by: tuple[str, ...], shards: int, seed: int = 23, buckets: int = 256) -> DataFrame:
+def interleave(rows: DataFrame, strata: str, order_by: tuple[str, ...], shards: int, seed: int = 23, bucket_rows: int = 20_000) -> DataFrame:
     """The input's columns with _shard and _slot (gapless from 0 in each shard). order_by: columns that tell rows apart.
 
-    buckets: hash buckets of a stratum; a task holds about that part of the largest one.
+    bucket_rows: rows of the largest stratum that share a hash bucket, and of the order that share a piece, about; rows are counted for it.
     """
+    buckets = max(64, -(-rows.count() // bucket_rows))
     hashed = rows.withColumn("_hash", F.xxhash64(F.lit(seed), *order_by)).withColumn("_bucket", F.pmod(F.shiftrightunsigned("_hash", 24), F.lit(buckets)).cast("int"))
     hashed = hashed.withColumn("_stratum", F.struct(F.col(strata).isNull().alias("none"), F.coalesce(F.col(strata).cast("string"), F.lit("")).alias("name")))
     offsets = running_offsets(hashed.groupBy("_stratum", "_bucket").agg(F.count("*").alias("_n")), ["_stratum"], "_bucket", {"_n": "_before"})
     inside = Window.partitionBy("_stratum", "_bucket").orderBy("_hash", *order_by)
     ranked = hashed.join(offsets.hint("shuffle_merge"), ["_stratum", "_bucket"]).withColumn("_rank", F.col("_before") + F.row_number().over(inside) - 1)
     ranked = ranked.withColumn("_part", (F.col("_rank") + 0.5) / F.col("_before_total")).drop("_bucket", "_before", "_before_total", "_hash")
-    parts = ranked.withColumn("_piece", F.floor(F.col("_part") * (buckets * 4)).cast("int"))
+    parts = ranked.withColumn("_piece", F.floor(F.col("_part") * buckets).cast("int"))
     starts = running_offsets(parts.groupBy("_piece").agg(F.count("*").alias("_m")), [], "_piece", {"_m": "_start"})
     within = Window.partitionBy("_piece").orderBy("_part", "_stratum", "_rank")
     placed = parts.join(F.broadcast(starts), "_piece").withColumn("_at", F.col("_start") + F.row_number().over(within) - 1)

@@ -105,6 +105,22 @@ def test_rows_that_repeat_an_id_are_candidates(spark):
     assert [(r["rank"], r.vec_id, round(r.score, 6)) for r in forest.nearest(df).orderBy("rank").collect()] == [(1, 0, 0.0), (2, 0, 0.1), (3, 7, 0.2), (4, 7, 0.2)]
 
 
+def test_shards_match_the_mixture(spark):
+    rows = spark.createDataFrame([(i, "x" * (i % 7), "abc"[(i % 10 > 5) + (i % 10 > 8)]) for i in range(4000)], "doc_id long, text string, source string")
+    placed = sharding.interleave(rows, "source", ("doc_id", "text"), 40)
+    for r in placed.groupBy("_shard", "source").count().collect():
+        assert abs(r["count"] - {"a": 2400, "b": 1200, "c": 400}[r.source] / 40) <= 1.5, r
+
+
+def test_long_and_repeated_urls(spark):
+    """Paths that differ from the fourth segment on have templates of their own; a branch without labels is merged."""
+    urls = [f"http://a.b/x/y/z/{'spam' if i % 2 else 'news'}/{i}" for i in range(40)] + [f"http://a.b/x/y/z/{'d/' * 300}{i}" for i in range(3)] + ["http://a.b/x/y/z/spam/1"] * 2
+    pages = spark.createDataFrame([(i, u, int("news" in u) if "/d/" not in u else None) for i, u in enumerate(urls)], "page_id long, url string, label int")
+    found = {r.page_id: r for r in url_templates.judge_urls(pages, rules=(), labels=F.col("label")).collect()}
+    assert len(found) == 45 and [found[i].verdict for i in range(4)] == ["allow", "block", "allow", "block"]
+    assert found[0].template == "a.b/*/*/*/news/#" and found[1].template == found[44].template == "a.b/*/*/*/spam/#" and found[41].template == "a.b/*/*/*/*"
+
+
 def test_mix(docs):
     found = mixing.mix_documents(docs)
     rows = found.collect()
