@@ -489,7 +489,7 @@ def _log(spark):
     return spark.createDataFrame(_LOG, "request string, setting string, plan string, seconds double, chosen int")
 
 
-query("measure_accuracy", f"{_LOG_SQL} SELECT 'chosen best' AS name, count(*) FILTER (seconds <= best_s) AS numerator, count(*) AS denominator FROM log JOIN best USING (request) WHERE chosen = 1")(lambda spark, sf: measures.accuracy(_log(spark)))
+query("measure_accuracy", f"{_LOG_SQL} SELECT 'chosen best' AS name, count(*) FILTER (seconds <= best_s) AS numerator, count(*) AS denominator FROM log JOIN best USING (request) WHERE chosen = 1 UNION ALL SELECT 'within 5 %', count(*) FILTER (seconds::DOUBLE <= best_s * 1.05), count(*) FROM log JOIN best USING (request) WHERE chosen = 1")(lambda spark, sf: measures.accuracy(_log(spark)))
 query("measure_regret", f"{_LOG_SQL} SELECT request, plan, round(seconds::DOUBLE / best_s - 1, 6) AS extra FROM log JOIN best USING (request) WHERE chosen = 1")(lambda spark, sf: measures.regret(_log(spark)))
 query("measure_fixed_plan_regret", f"{_LOG_SQL} SELECT plan, round(avg(seconds::DOUBLE / best_s - 1), 6) AS extra FROM log JOIN best USING (request) GROUP BY plan")(lambda spark, sf: measures.fixed_regret(_log(spark)))
 query("measure_gain", f"{_LOG_SQL}, b AS (SELECT request, seconds::DOUBLE AS basic_s FROM log WHERE plan = 'basic') SELECT plan, round(avg((basic_s - seconds::DOUBLE) / basic_s), 6) AS gain FROM log JOIN b USING (request) GROUP BY plan")(lambda spark, sf: measures.gain(_log(spark)))
@@ -552,7 +552,6 @@ def _(spark, sf):
 
 
 _logs: dict[tuple, list] = {}
-_LOG_SCHEMA = "request string, setting string, plan string, seconds double, rules long, chosen int"
 
 
 def _grid_log(spark, sf, rel):
@@ -560,7 +559,7 @@ def _grid_log(spark, sf, rel):
     at = (spark.sparkContext.applicationId, sf, rel)
     if at not in _logs:
         _logs[at] = workloads.run_grid(engine(spark, sf, rel), workloads.grid(rel)).collect()
-    return spark.createDataFrame(_logs[at], _LOG_SCHEMA)
+    return spark.createDataFrame(_logs[at], workloads.LOG)
 
 
 for _rel in workloads.GRIDS:
@@ -568,7 +567,7 @@ for _rel in workloads.GRIDS:
 
 
 for _rel in workloads.GRIDS:
-    for _name, _f in (("accuracy", measures.accuracy), ("regret", measures.regret), ("fixed_plan_regret", measures.fixed_regret), ("gain", measures.gain), ("majority", measures.majority), ("times", measures.mean_times)):
+    for _name, _f in (("accuracy", measures.accuracy), ("regret", measures.regret), ("fixed_plan_regret", measures.fixed_regret), ("gain", measures.gain), ("majority", measures.majority), ("times", measures.mean_times), ("qerror", workloads.estimates), ("ranks", workloads.ranks)):
         query(f"grid_{_name}_{_rel}")(lambda spark, sf, rel=_rel, f=_f: f(_grid_log(spark, sf, rel)))
 
 

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 
 from focalrules.functions.itemsets import key_of, level_of, splits
 from focalrules.operators import count, mine
+from focalrules.operators.packed import Layout
+from focalrules.session import checkpointed
 from focalrules.sources.relations import Relation
 
 
@@ -77,12 +79,9 @@ def pack(boxes: DataFrame, rel: Relation, fanout: int = 64) -> DataFrame:
 
     The number of boxes doesn't depend on the number of records, which is why one ordered window over them is enough.
     """
-    bits = max(len(v) for v in rel.domains.values()).bit_length() + 1
-    tile = reduce(Column.__add__, (F.shiftleft(F.shiftright(F.col(f"lo_{a}") + F.col(f"hi_{a}"), bits - 1 - b).bitwiseAND(F.lit(1)).cast("long"), (bits - 1 - b) * len(rel.attrs) + i) for b in range(min(bits, 60 // len(rel.attrs))) for i, a in enumerate(rel.attrs)))
-    order = Window.orderBy(tile, F.desc("cnt"), key_of(rel.attrs))
-    numbered = boxes.withColumn("_no", F.row_number().over(order) - 1)
+    filed = boxes if "node_id" in boxes.columns else leaf_of(boxes, rel, fanout)
     spans = [x for a in rel.attrs for x in (F.min(f"lo_{a}").alias(f"lo_{a}"), F.max(f"hi_{a}").alias(f"hi_{a}"), F.bit_or(f"mask_{a}").alias(f"mask_{a}"))]
-    level = numbered.groupBy(F.floor(F.col("_no") / fanout).cast("long").alias("node_id")).agg(F.count("*").alias("members"), F.max("cnt").alias("max_cnt"), *spans).persist()
+    level = checkpointed(filed.groupBy("node_id").agg(F.count("*").alias("members"), F.max("cnt").alias("max_cnt"), *spans))
     out, n, height = [level.withColumn("level", F.lit(1))], level.count(), 1
     while n > 1:
         level = level.groupBy(F.floor(F.col("node_id") / fanout).cast("long").alias("node_id")).agg(F.count("*").alias("members"), F.max("max_cnt").alias("max_cnt"), *spans)
@@ -133,12 +132,60 @@ class BoxIndex:
     kind: str = "tight"
     fanout: int = 64
 
+    def __post_init__(self):
+        """Sets and cells get their longs (where codes fit) and stay in memory: neither grows with the records.
+
+        They are checkpointed first: a cached plan with grouping sets isn't recognised where a request joins it with itself.
+        """
+        self.layout = Layout(self.rel)
+        self._nodes: tuple[DataFrame, DataFrame] | None = None
+        self._held: list[DataFrame] = []
+        self._shapes: list[int] | None = None
+        self._count: int | None = None
+        if self.layout.fits:
+            self.boxes = self.boxes.withColumn("code", self.layout.code({a: F.col(a) for a in self.rel.attrs}))
+            self.cells = checkpointed(self.layout.cells()).persist()
+        self.boxes = checkpointed(self.boxes).persist()
+
     @property
     def least(self) -> int:
         return mine.least_count(self.rel.records, self.primary_bp)
 
+    @property
+    def shapes(self) -> list[int]:
+        """Shapes of the stored sets."""
+        if self._shapes is None:
+            self._shapes = sorted(r[0] for r in self.boxes.select(self.layout.shape("code")).distinct().collect())
+        return self._shapes
+
+    @property
+    def n_boxes(self) -> int:
+        if self._count is None:
+            self._count = self.boxes.count()
+        return self._count
+
+    def nodes(self) -> tuple[DataFrame, DataFrame]:
+        """The boxes with their leaf and the nodes above, packed once for all requests."""
+        if self._nodes is None:
+            leaves = checkpointed(leaf_of(self.boxes, self.rel, self.fanout)).persist()
+            self._nodes = leaves, checkpointed(pack(leaves, self.rel, self.fanout)).persist()
+        return self._nodes
+
+    def hold(self, counted: DataFrame, most: int = 4) -> DataFrame:
+        """Keep the counted sets of a request, which its plan reads several times, until `most` newer ones are held."""
+        self._held.append(counted.persist())
+        while len(self._held) > most:
+            self._held.pop(0).unpersist()
+        return counted
+
+    def close(self) -> None:
+        """Give back the memory."""
+        held = [self.boxes, self.rel.cells, *(self._nodes or ()), *self._held]
+        for df in [*held, self.cells] if self.layout.fits else held:
+            df.unpersist()
+
     def tree(self) -> DataFrame:
-        return pack(self.boxes, self.rel, self.fanout)
+        return self.nodes()[1]
 
     def stats(self) -> Stats:
         rel = self.rel
@@ -164,7 +211,7 @@ class BoxIndex:
     def load(spark: SparkSession, path: str) -> BoxIndex:
         x = json.loads(spark.read.text(f"{path}/about").first()[0])
         rel = Relation(x["name"], spark.read.parquet(f"{path}/cells"), x["attrs"], x["domains"], x["records"])
-        return BoxIndex(rel, x["primary_bp"], spark.read.parquet(f"{path}/boxes").drop("node_id"), x["kind"], x["fanout"])
+        return BoxIndex(rel, x["primary_bp"], spark.read.parquet(f"{path}/boxes").drop("node_id", "code"), x["kind"], x["fanout"])
 
 
 def build(rel: Relation, primary_bp: int = 100, miner: str = "auto", kind: str = "tight", fanout: int = 64) -> BoxIndex:
@@ -179,7 +226,7 @@ def build(rel: Relation, primary_bp: int = 100, miner: str = "auto", kind: str =
         freq = with_extents(mine.prefix_closed(rel, rel.cells, least), rel)
     else:
         raise ValueError(f"no miner {miner}")
-    boxes = mine.close_by_extent(freq, rel.attrs).persist()
+    boxes = mine.close_by_extent(freq, rel.attrs)
     return BoxIndex(rel, primary_bp, logical(boxes, rel) if kind == "logical" else boxes, kind, fanout)
 
 

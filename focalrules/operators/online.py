@@ -93,12 +93,20 @@ def antecedent_counts(rules: DataFrame, counts: DataFrame, focal: DataFrame, rel
     return way(asked, focal, rel.attrs).select(key_of(rel.attrs).alias("antecedent"), F.col("cnt").alias("n_ante"))
 
 
-def confirm(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:
-    """Rules that reach both thresholds, with counts and floors of the shares in basis points."""
+RULE_NUMBERS = ("n_body", "n_ante", "n_dq", "supp_bp", "conf_bp")
+
+
+def confirmed(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:
+    """Rows (n_body, n_ante) that reach both thresholds, with floors of the shares in basis points."""
     n = F.lit(n_dq).cast("long")
     kept = rules.filter((F.col("n_body") * 10_000 >= F.lit(req.supp_bp) * n) & (F.col("n_body") * 10_000 >= F.lit(req.conf_bp) * F.col("n_ante")))
     bp = lambda of: F.expr(f"cast(n_body * 10000 div {of} as long)")
-    return kept.withColumn("n_dq", n).select("antecedent", "consequent", F.col("n_body").cast("long").alias("n_body"), F.col("n_ante").cast("long").alias("n_ante"), "n_dq", bp("n_dq").alias("supp_bp"), bp("n_ante").alias("conf_bp"))
+    return kept.withColumns({"n_body": F.col("n_body").cast("long"), "n_ante": F.col("n_ante").cast("long"), "n_dq": n}).withColumns({"supp_bp": bp("n_dq"), "conf_bp": bp("n_ante")})
+
+
+def confirm(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:
+    """Rules that reach both thresholds."""
+    return confirmed(rules, n_dq, req).select("antecedent", "consequent", *RULE_NUMBERS)
 
 
 def verify(survivors: DataFrame, bodies: DataFrame, focal: DataFrame, rel: Relation, req: Request, n_dq: int, reuse: bool = True) -> DataFrame:
@@ -109,34 +117,45 @@ def verify(survivors: DataFrame, bodies: DataFrame, focal: DataFrame, rel: Relat
 
 
 def supported_verify(cands: DataFrame, focal: DataFrame, rel: Relation, req: Request, n_dq: int, closed: bool = True, way=count.auto) -> DataFrame:
-    """Bodies and antecedents counted in one job; both thresholds tested together at the end."""
-    counted = way(cands, focal, rel.attrs).withColumnRenamed("cnt", "n_local").persist()
-    bodies = local_closed(counted.filter(F.col("n_local") >= mine.least_count(n_dq, req.supp_bp)), rel.attrs) if closed else counted
-    rules = generate(bodies, rel.attrs)
-    return confirm(rules.join(antecedent_counts(rules, counted, focal, rel), "antecedent"), n_dq, req)
+    """Candidates and their antecedents counted in one pass over the focal cells; both thresholds tested together at the end."""
+    from focalrules.functions.itemsets import from_key
+
+    asked = splits(cands.select(*rel.attrs), rel.attrs, full=True).select("part").distinct()
+    asked = asked.select(*(c.alias(a) for a, c in from_key(F.col("part"), rel.attrs).items()))
+    counted = way(asked, focal, rel.attrs).withColumnRenamed("cnt", "n_local")
+    same = reduce(Column.__and__, (F.col(a).eqNullSafe(F.col(f"_{a}")) for a in rel.attrs))
+    own = counted.join(cands.select(*(F.col(a).alias(f"_{a}") for a in rel.attrs)), same, "left_semi")
+    bodies = local_closed(own.filter(F.col("n_local") >= mine.least_count(n_dq, req.supp_bp)), rel.attrs) if closed else own
+    ante = counted.select(key_of(rel.attrs).alias("antecedent"), F.col("n_local").alias("n_ante"))
+    return confirm(generate(bodies, rel.attrs).join(ante, "antecedent"), n_dq, req)
 
 
 def minimal_antecedents(rules: DataFrame) -> DataFrame:
-    """Rules whose antecedent is a minimal generator: no smaller antecedent in the focal records has the same count with the same body."""
-    a, b = rules.alias("a"), rules.select("antecedent", "n_ante", "n_body").alias("b")
-    inside = F.size(F.array_except(F.split("b.antecedent", ";"), F.split("a.antecedent", ";"))) == 0
-    shorter = F.length("b.antecedent") < F.length("a.antecedent")
-    return a.join(b, (F.col("a.n_ante") == F.col("b.n_ante")) & (F.col("a.n_body") == F.col("b.n_body")) & inside & shorter, "left_anti")
+    """Rules whose antecedent is a minimal generator: no smaller antecedent of the same body has the same count.
+
+    A body's antecedents are split once more, so rules meet on (body, smaller antecedent), never on a count.
+    """
+    body = F.array_join(F.array_sort(F.concat(F.split("antecedent", ";"), F.split("consequent", ";"))), ";")
+    named = rules.withColumns({"_body": body, "_items": F.split("antecedent", ";")})
+    smaller = named.filter("size(_items) > 1").select("antecedent", "_body", "n_ante", F.explode(F.sequence(F.lit(1), F.expr("cast(shiftleft(1, size(_items)) - 2 as int)"))).alias("_bits"), "_items")
+    smaller = smaller.select("_body", F.col("antecedent").alias("_larger"), "n_ante", F.expr("array_join(filter(_items, (x, i) -> shiftright(_bits, i) % 2 = 1), ';')").alias("antecedent"))
+    held = named.select("_body", "antecedent", "n_ante")
+    redundant = smaller.join(held, ["_body", "antecedent", "n_ante"], "left_semi").select("_body", F.col("_larger").alias("antecedent")).distinct()
+    return named.join(redundant, ["_body", "antecedent"], "left_anti").select("antecedent", "consequent", *RULE_NUMBERS)
 
 
 def mine_local(rel: Relation, req: Request, n_dq: int, scope: str = "local", primary: int = 1, miner: str = "cube") -> DataFrame:
-    """attributes, n_local of all sets frequent among the focal records, mined from scratch; scope primary keeps those stored globally as well."""
+    """attributes, n_local of all sets (miner prefix: the closed ones) frequent among the focal records, mined from scratch; scope primary keeps
+    those stored globally as well."""
     least, over = mine.least_count(n_dq, req.supp_bp), list(req.over or rel.attrs)
     focal = select(rel, req)
     cut = focal.groupBy(*over).agg(F.sum("cnt").alias("cnt"))
     if miner == "cube" and len(over) <= mine.CUBE_ATTRS:
         freq = mine.cube(rel, cut, least, over)
-        freq = freq.select(*(F.col(a) if a in over else F.lit(None).cast("string").alias(a) for a in rel.attrs), "cnt")
     else:
         part = Relation(rel.name, cut, over, rel.domains, n_dq)
-        freq = mine.levelwise(part, cut, least)
-        freq = freq.select(*(F.col(a) if a in over else F.lit(None).cast("string").alias(a) for a in rel.attrs), "cnt")
-    freq = freq.withColumnRenamed("cnt", "n_local")
+        freq = mine.prefix_closed(part, cut, least) if miner == "prefix" else mine.levelwise(part, cut, least)
+    freq = freq.select(*(F.col(a) if a in over else F.lit(None).cast("string").alias(a) for a in rel.attrs), F.col("cnt").alias("n_local"))
     if scope == "primary":
         whole = count.auto(freq, rel.cells, rel.attrs).filter(F.col("cnt") >= primary).select(*(F.col(a).alias(f"_{a}") for a in rel.attrs))
         freq = freq.join(whole, reduce(Column.__and__, (F.col(a).eqNullSafe(F.col(f"_{a}")) for a in rel.attrs)), "left_semi")

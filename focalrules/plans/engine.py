@@ -3,13 +3,11 @@
 from __future__ import annotations
 
 from dataclasses import replace
-from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from focalrules.functions.itemsets import items_of
-from focalrules.operators import mine, online
+from focalrules.operators import mine, online, packed
 from focalrules.operators.boxes import BoxIndex, build
 from focalrules.plans import cost, six
 from focalrules.plans.request import Request, parse
@@ -17,7 +15,7 @@ from focalrules.sources.relations import load
 
 
 class Engine:
-    def __init__(self, index: BoxIndex, form: str = "bounded", weights: cost.Weights | None = None):
+    def __init__(self, index: BoxIndex, form: str = "calibrated", weights: cost.Weights | None = None):
         self.index, self.form, self.weights = index, form, weights
         self._stats = None
         self._request = Request()
@@ -72,21 +70,43 @@ class Engine:
         req = req.checked(self.index.rel)
         return mine.least_count(online.focal_size(self.index.rel, req), req.supp_bp) >= self.index.least
 
-    def run_many(self, requests: list[Request]) -> DataFrame:
-        """request, itemset, n_local, n_dq of the frequent stored sets of many requests, counted together in one pass over the cells.
+    def run_many(self, requests: list[Request], rules: bool = False) -> DataFrame:
+        """Many requests by two passes over the cells: request, itemset, n_local, n_dq of the frequent stored sets, or with `rules` the rules.
 
-        Sets and requests are driver-sized; cells are tagged with the requests they belong to and counted by grouping sets per request.
+        Requests are driver-sized. Cells are tagged with the requests they belong to, met under the stored shapes and counted together; a
+        request's own item attributes and thresholds hold for its rows. A set that is cut down to them has the count of its closure.
         """
-        rel = self.index.rel
-        requests = [r.checked(rel) for r in requests]
+        index, layout = self.index, self.index.layout
+        if not layout.fits:
+            raise ValueError("codes of this relation don't fit into one long; run its requests one by one")
+        requests = [r.checked(index.rel) for r in requests]
         tags = F.array_compact(F.array(*(F.when(r.holds(), F.lit(i)) for i, r in enumerate(requests))))
-        tagged = rel.cells.withColumn("request", F.explode(tags))
+        tagged = index.cells.select("code", "cnt", F.explode(tags).alias("request"))
         sizes = tagged.groupBy("request").agg(F.sum("cnt").cast("long").alias("n_dq"))
-        shapes = [r[0] for r in self.index.boxes.select(F.concat_ws("", *(F.when(F.col(a).isNull(), "0").otherwise("1") for a in rel.attrs)).alias("p")).distinct().collect()]
-        sets = [[F.col("request"), *(F.col(a) for a, on in zip(rel.attrs, p) if on == "1")] for p in sorted(shapes)]
-        counted = tagged.groupingSets(sets, F.col("request"), *(F.col(a) for a in rel.attrs)).agg(F.sum("cnt").cast("long").alias("n_local"))
-        stored = self.index.boxes.select(*(F.col(a).alias(f"_{a}") for a in rel.attrs))
-        on = reduce(lambda x, y: x & y, (F.col(a).eqNullSafe(F.col(f"_{a}")) for a in rel.attrs))
-        bounds = F.create_map(*(F.lit(x).cast("long") for i, r in enumerate(requests) for x in (i, r.supp_bp)))
-        kept = counted.join(stored, on).join(sizes, "request").filter(F.col("n_local") * 10_000 >= bounds[F.col("request").cast("long")] * F.col("n_dq"))
-        return kept.select("request", F.array_join(items_of(rel.attrs), ";").alias("itemset"), "n_local", "n_dq")
+        about = [(i, r.supp_bp, r.conf_bp) for i, r in enumerate(requests)]
+        about = F.broadcast(index.boxes.sparkSession.createDataFrame(about, "request int, supp_bp int, conf_bp int").join(F.broadcast(sizes), "request"))
+
+        def met(shapes):
+            each = tagged.select("request", "code", "cnt", F.explode(F.expr(packed.longs(shapes))).alias("_m"))
+            if layout.nulls:
+                each = each.filter(layout.shape("code & _m") == F.col("_m"))
+            return each.select("request", F.expr("code & _m").alias("code"), "cnt")
+
+        cuts = F.expr(f"array({', '.join(f'struct({i} AS request, {layout.mask(r.over)}L AS over)' for i, r in enumerate(requests))})")
+        asked = index.boxes.select("code", F.explode(cuts).alias("x")).select("x.request", F.expr("code & x.over").alias("code")).filter("code <> 0").distinct()
+        below = sorted({y for x in index.shapes for y in layout.shapes(a for a in index.rel.attrs if layout.field[a] & x)})
+        n_local = F.sum("cnt").cast("long").alias("n_local")
+        counted = met(below).join(asked, ["request", "code"]).groupBy("request", "code").agg(n_local).join(about, "request")
+        frequent = counted.filter("n_local * 10000 >= supp_bp * n_dq")
+        if not rules:
+            return frequent.select("request", layout.key("code").alias("itemset"), "n_local", "n_dq")
+        frequent = index.hold(frequent)
+        each = packed.parts(layout, frequent, index.rel.attrs)
+        above = each.groupBy("request", F.col("part").alias("code")).agg(F.max("n_local").alias("most"))
+        bodies = frequent.join(above, ["request", "code"], "left").filter("most is null or most < n_local").drop("most")
+        split = packed.parts(layout, bodies, index.rel.attrs).withColumnRenamed("n_local", "n_body")
+        wanted = split.select("request", F.col("part").alias("code")).distinct()
+        ante = met(below).join(wanted, ["request", "code"]).groupBy("request", F.col("code").alias("part")).agg(F.sum("cnt").cast("long").alias("n_ante"))
+        kept = split.join(ante, ["request", "part"]).filter("n_body * 10000 >= conf_bp * n_ante")
+        numbers = [F.expr("cast(n_body * 10000 div n_dq as long)").alias("supp_bp"), F.expr("cast(n_body * 10000 div n_ante as long)").alias("conf_bp")]
+        return kept.select("request", layout.key("part").alias("antecedent"), layout.key("code - part").alias("consequent"), "n_body", "n_ante", "n_dq", *numbers)

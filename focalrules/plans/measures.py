@@ -15,9 +15,11 @@ def best_plans(log: DataFrame) -> DataFrame:
 
 
 def accuracy(log: DataFrame) -> DataFrame:
-    """name, numerator, denominator: choices that were the best plan."""
+    """name, numerator, denominator: choices that were the best plan, and that cost at most 5 % more than it."""
     taken = log.filter("chosen = 1").join(best_plans(log), "request")
-    return taken.agg(F.count_if(F.col("seconds") <= F.col("best_s")).alias("numerator"), F.count("*").alias("denominator")).select(F.lit("chosen best").alias("name"), "numerator", "denominator")
+    counts = taken.agg(F.count_if(F.col("seconds") <= F.col("best_s")).alias("best"), F.count_if(F.col("seconds") <= F.col("best_s") * 1.05).alias("near"), F.count("*").alias("denominator"))
+    rows = F.array(F.struct(F.lit("chosen best").alias("name"), F.col("best").alias("numerator")), F.struct(F.lit("within 5 %").alias("name"), F.col("near").alias("numerator")))
+    return counts.select(F.explode(rows).alias("x"), "denominator").select("x.name", "x.numerator", "denominator")
 
 
 def majority(log: DataFrame) -> DataFrame:

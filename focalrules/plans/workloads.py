@@ -5,8 +5,10 @@ from __future__ import annotations
 import time
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from focalrules.plans import six
+from focalrules.operators import online
+from focalrules.plans import cost, measures, six
 from focalrules.plans.engine import Engine
 from focalrules.plans.request import Request
 
@@ -45,22 +47,42 @@ def grid(relation: str, place: int = 0) -> list[tuple[str, Request]]:
     return [(f"{relation} {size}% {s} {c}", Request(places[place % len(places)], None, s, c)) for size, places in PLACES[relation].items() for s in supps for c in confs]
 
 
+LOG = "request string, setting string, plan string, seconds double, rules long, chosen int, n_dq long, boxes_read double, cells_met double, subsets double, expected double, found long"
+
+
 def run_grid(engine: Engine, requests: list[tuple[str, Request]], plans=six.PLANS) -> DataFrame:
-    """A log: request, setting, plan, seconds, rules, chosen. Every plan is run to the end through a count of its rules."""
+    """A log: every plan of every request run to the end, warm, in an order that turns with the request, with what the chooser expected.
+
+    chosen: the plan the chooser takes; boxes_read, cells_met, subsets: its features; expected, found: candidates of the search.
+    """
+    for plan in plans:
+        engine.result(plan, requests[0][1]).rules.count()
     rows = []
-    for name, req in requests:
-        chosen = engine.choose(req).plan
-        for plan in plans:
+    for at, (name, req) in enumerate(requests):
+        checked = req.checked(engine.index.rel)
+        choice = engine.choose(req)
+        found = online.search(engine.index, checked).count()
+        expected = cost.candidates("basic", engine.stats, checked, choice.n_dq)
+        for plan in (*plans[at % len(plans) :], *plans[: at % len(plans)]):
             began = time.perf_counter()
             n = engine.result(plan, req).rules.count()
-            rows.append((name, name.rsplit(" ", 1)[0], plan, time.perf_counter() - began, n, int(plan == chosen)))
-    return engine.index.boxes.sparkSession.createDataFrame(rows, "request string, setting string, plan string, seconds double, rules long, chosen int")
+            took = time.perf_counter() - began
+            rows.append((name, name.rsplit(" ", 1)[0], plan, took, n, int(plan == choice.plan), int(choice.n_dq), *cost.features(plan, engine.stats, checked, choice.n_dq)[:3], expected, found))
+    return engine.index.boxes.sparkSession.createDataFrame(rows, LOG)
+
+
+def estimates(log: DataFrame) -> DataFrame:
+    """name, q of the expected candidates of the search against those found, for each request."""
+    return measures.q_error(log.groupBy(F.col("request").alias("name")).agg(F.max("expected").alias("estimate"), F.max("found").alias("actual")))
+
+
+def ranks(log: DataFrame) -> DataFrame:
+    """Rank correlation of cells met and seconds over all runs."""
+    return measures.rank_correlation(log.select(F.concat("request", F.lit(" "), "plan").alias("name"), F.col("cells_met").alias("estimate"), F.col("seconds").alias("actual")))
 
 
 def record_tests(engine: Engine, requests: list[tuple[str, Request]]) -> list[tuple[str, str, int]]:
     """(request, plan, record tests): candidates counted times focal records, the unit of the cost formulas."""
-    from focalrules.operators import online
-
     out = []
     for name, req in requests:
         req = req.checked(engine.index.rel)

@@ -15,7 +15,7 @@ def runs(spark, monkeypatch):
 
     def run(engine, requests, plans=six.PLANS):
         seen.append((engine, [name for name, _ in requests], tuple(plans)))
-        return spark.createDataFrame([(name, name.rsplit(" ", 1)[0], plan, 1.0 + at, 0, int(at == 0)) for name, _ in requests for at, plan in enumerate(plans)], catalog._LOG_SCHEMA)
+        return spark.createDataFrame([(name, name.rsplit(" ", 1)[0], plan, 1.0 + at, 0, int(at == 0), 1, 1.0, 1.0 + at, 1.0, 2.0, 4) for name, _ in requests for at, plan in enumerate(plans)], workloads.LOG)
 
     monkeypatch.setattr(workloads, "run_grid", run)
     monkeypatch.setattr(catalog, "engine", lambda spark, sf, rel: rel)
@@ -31,5 +31,5 @@ def test_whole_grid(spark, runs, rel):
 
 def test_measures_of_the_grid_run_it_once(spark, runs):
     of = {name: catalog.QUERIES[f"grid_{name}_docs"](spark, SF).collect() for name in ("accuracy", "regret", "fixed_plan_regret", "gain", "majority", "times")}
-    assert len(runs) == 1 and [(r.numerator, r.denominator) for r in of["accuracy"]] == [(36, 36)]
+    assert len(runs) == 1 and [(r.numerator, r.denominator) for r in of["accuracy"]] == [(36, 36)] * 2
     assert len(of["regret"]) == 36 and all(r.extra == 0 for r in of["regret"]) and len(of["fixed_plan_regret"]) == len(of["gain"]) == 6
