@@ -11,7 +11,7 @@ from focalrules import oracles as O
 from focalrules.functions import bands, interest
 from focalrules.functions.itemsets import items_of, key_of, splits
 from focalrules.operators import boxes as B
-from focalrules.operators import count, mine, online
+from focalrules.operators import around, count, mine, online, packed
 from focalrules.plans import cost, measures, six, workloads
 from focalrules.plans.engine import Engine
 from focalrules.plans.request import Request, parse
@@ -146,6 +146,21 @@ for _rel in ("visits", "docs", "order_lines6", "parts"):
     query(f"mine_cube_{_rel}", O.frequent(_rel, 100))(lambda spark, sf, rel=_rel: (lambda x: _sets(x[1], x[0].attrs, "level", "cnt"))(_freq(spark, sf, rel)))
 
 
+@query("mine_cube_order_lines", O.frequent("order_lines", 100))
+def _(spark, sf):
+    r = load(spark, sf, "order_lines")
+    layout = packed.Layout(r)
+    found = packed.cube(layout, layout.cells(), r.attrs, mine.least_count(r.records, 100))
+    size = " + ".join(f"if(code & {m}L <> 0, 1, 0)" for m in layout.field.values())
+    return found.select(layout.key("code").alias("itemset"), F.expr(size).alias("level"), F.col("n_local").alias("cnt"))
+
+
+@query("mine_levelwise_wide", O.frequent_up_to("order_lines_wide", 500, 2))
+def _(spark, sf):
+    r = load(spark, sf, "order_lines_wide")
+    return _sets(mine.levelwise(r, r.cells, mine.least_count(r.records, 500), 2), r.attrs, "level", "cnt")
+
+
 @query("mine_levelwise", O.frequent("docs", 100))
 def _(spark, sf):
     r = load(spark, sf, "docs")
@@ -420,11 +435,11 @@ for _rel, _req in (("visits", MORNING), ("docs", FRENCH), ("order_lines6", ASIA)
         query(f"plan_{_plan}_{_rel}", O.rules(_rel, _req))(lambda spark, sf, rel=_rel, req=_req, plan=_plan: engine(spark, sf, rel).result(plan, req).rules)
 
 query("rules_basis_all", O.rules("docs", SOURCE7, basis="all"))(lambda spark, sf: engine(spark, sf, "docs").result("split", SOURCE7, basis="all").rules)
-query("rules_basis_minimal")(lambda spark, sf: engine(spark, sf, "docs").result("split", SOURCE7, basis="minimal").rules)
+query("rules_basis_minimal", O.rules("docs", SOURCE7, basis="minimal"))(lambda spark, sf: engine(spark, sf, "docs").result("split", SOURCE7, basis="minimal").rules)
 query("rules_global", O.rules("visits", WHOLE))(lambda spark, sf: engine(spark, sf, "visits").result("scratch", WHOLE).rules)
 _TEXT = "MINE RULES FROM visits WITHIN event_type IN ('view') AND day_part IN ('0', '1') OVER weekday, is_weekend, value_band, user_class HAVING SUPPORT 0.05 CONFIDENCE 50%"
 query("rules_text_form", O.rules("visits", parse(_TEXT)[1]))(lambda spark, sf: engine(spark, sf, "visits").query(_TEXT))
-query("rules_literal_global_closed")(lambda spark, sf: engine(spark, sf, "visits").result("split", MORNING, closed_in="global").rules)
+query("rules_literal_global_closed", O.rules("visits", MORNING, basis="global"))(lambda spark, sf: engine(spark, sf, "visits").result("split", MORNING, closed_in="global").rules)
 
 
 @query("rules_batch", " UNION ALL ".join(f"SELECT * FROM (WITH {O.boxed('docs', 100)}, d AS (SELECT * FROM r WHERE {q.sql()}), l AS ({O.cube('d', O.attrs_of('docs'), O.share(q.supp_bp, 'd'))}) SELECT {i} AS request, {O.key(O.attrs_of('docs'), 'b.')} AS itemset, l.cnt AS n_local, (SELECT count(*) FROM d) AS n_dq FROM b JOIN l ON {O.key(O.attrs_of('docs'), 'b.')} = {O.key(O.attrs_of('docs'), 'l.')})" for i, q in enumerate((FRENCH, SOURCE7))))
@@ -571,7 +586,7 @@ for _rel in workloads.GRIDS:
         query(f"grid_{_name}_{_rel}")(lambda spark, sf, rel=_rel, f=_f: f(_grid_log(spark, sf, rel)))
 
 
-@query("work_record_tests")
+@query("work_record_tests", O.record_tests("docs", PRIMARY["docs"], workloads.grid("docs")))
 def _(spark, sf):
     rows = workloads.record_tests(engine(spark, sf, "docs"), workloads.grid("docs"))
     return spark.createDataFrame(rows, "request string, plan string, record_tests long")
@@ -619,10 +634,39 @@ def _(spark, sf):
     return boxes.join(F.broadcast(windows), (F.col("lo_size_band") <= F.col("high")) & (F.col("hi_size_band") >= F.col("low"))).groupBy("request").agg(F.count("*").alias("boxes"))
 
 
+_SETTINGS = [("2024-01-01 00:00:00", 500), ("2024-01-10 06:30:00", 1000), ("2024-02-01 00:00:00", 2000), ("2024-06-01 12:00:00", 3000)]
+
+
+@query("around_as_of", f"WITH s(since, supp_bp) AS (VALUES {', '.join(f"(TIMESTAMP '{t}', {x})" for t, x in _SETTINGS)}) SELECT e.event_id, s.supp_bp FROM events e ASOF LEFT JOIN s ON e.ts >= s.since")
+def _(spark, sf):
+    settings = spark.createDataFrame(_SETTINGS, "since string, supp_bp int").withColumn("since", F.col("since").cast("timestamp_ntz"))
+    return around.as_of(_read(spark, sf, "events").select("event_id", "ts"), settings, "ts", "since", values=["supp_bp"]).select("event_id", "supp_bp")
+
+
+@query("around_table_function", O.rules("docs", FRENCH, None))
+def _(spark, sf):
+    around.register_mine_rules(spark)
+    online.select(load(spark, sf, "docs"), FRENCH).createOrReplaceTempView("focal_cells_docs")
+    return spark.sql(f"SELECT * FROM mine_rules(TABLE(focal_cells_docs) WITH SINGLE PARTITION, {FRENCH.supp_bp}, {FRENCH.conf_bp})")
+
+
+@query("around_quick_look", f"WITH r AS ({O.rows_of('visits')}), d AS (SELECT * FROM r WHERE {MORNING.sql()}) " + " UNION ALL ".join(f"SELECT '{a}=' || {a} AS item, 1 AS inside FROM d GROUP BY {a}" for a in O.attrs_of("visits")))
+def _(spark, sf):
+    """Whether the true share lies within the bound of that of a fifth of the records, for every item."""
+    rel = load(spark, sf, "visits")
+    looked = around.quick_look(rel, MORNING.holds(), 0.2)
+    focal = online.select(rel, MORNING)
+    true = focal.select("cnt", F.explode(items_of(rel.attrs)).alias("item")).groupBy("item").agg(F.sum("cnt").alias("n")).join(F.broadcast(focal.agg(F.sum("cnt").alias("total"))))
+    return true.join(looked, "item").select("item", (F.abs(F.col("n") * 10_000 / F.col("total") - F.col("share_bp")) <= F.col("within_bp") + 1).cast("int").alias("inside"))
+
+
+query("rules_batch_rules", f"SELECT 0 AS request, * FROM ({O.rules('docs', FRENCH)}) UNION ALL SELECT 1, * FROM ({O.rules('docs', SOURCE7)})")(lambda spark, sf: engine(spark, sf, "docs").run_many([FRENCH, SOURCE7], rules=True))
+
+
 # Streams, against the same aggregates over all rows.
 
 def _streamed(spark, sf, name, plan):
-    return stream.run_once(plan(stream.timed(stream.stream_of(spark, sf, "events"))), f"{name}_{abs(hash(sf)) % 10**6}")
+    return stream.run_once(plan(stream.timed(stream.stream_of(spark, sf, "events"))), name)
 
 
 query("stream_daily", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M') AS start, event_type, count(*) AS cnt FROM events GROUP BY ALL")(lambda spark, sf: _streamed(spark, sf, "daily", lambda df: stream.windowed(df, ["event_type"], "1 day")))
@@ -636,7 +680,22 @@ def _(spark, sf):
 
     attrs = RELATIONS["visits"].attrs
     df = stream.stream_of(spark, sf, "events").selectExpr(*(f"{x} AS {a}" for a, x in attrs.items()))
-    return stream.run_once(df.groupBy(*attrs).agg(F.count("*").alias("cnt")), f"cells_{abs(hash(sf)) % 10**6}")
+    return stream.run_once(df.groupBy(*attrs).agg(F.count("*").alias("cnt")), "cells")
+
+
+@query("stream_upkeep", SQL["prep_cells_visits"])
+def _(spark, sf):
+    from focalrules.sources.relations import RELATIONS
+
+    attrs, at = RELATIONS["visits"].attrs, stream._folder(spark, "upkeep")
+    stream.upkeep(stream.stream_of(spark, sf, "events").selectExpr(*(f"{x} AS {a}" for a, x in attrs.items())), list(attrs), at)
+    return stream.latest(spark, at)
+
+
+@query("stream_running_counts", "SELECT 'event_type=' || event_type AS item, count(*) AS cnt FROM events GROUP BY 1")
+def _(spark, sf):
+    items = stream.stream_of(spark, sf, "events").select(F.concat(F.lit("event_type="), "event_type").alias("item"))
+    return stream.run_once(stream.running_counts(items), "items", "update")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,6 +16,10 @@ from focalrules.session import checkpointed
 from focalrules.sources.relations import Relation
 
 
+#: Up to so many boxes one task reads them; stages of many tasks would cost more than their work.
+SMALL = 20_000
+
+
 @dataclass
 class Stats:
     """What costs are worked out from: per tree level (leaf first) node counts, average extents (share of the domain) and supports; of boxes
@@ -141,11 +145,12 @@ class BoxIndex:
         self._nodes: tuple[DataFrame, DataFrame] | None = None
         self._held: list[DataFrame] = []
         self._shapes: list[int] | None = None
-        self._count: int | None = None
         if self.layout.fits:
             self.boxes = self.boxes.withColumn("code", self.layout.code({a: F.col(a) for a in self.rel.attrs}))
             self.cells = checkpointed(self.layout.cells()).persist()
-        self.boxes = checkpointed(self.boxes).persist()
+        boxes = checkpointed(self.boxes)
+        self._count = boxes.count()
+        self.boxes = (boxes.coalesce(1) if self._count <= SMALL else boxes).persist()
 
     @property
     def least(self) -> int:
@@ -160,8 +165,6 @@ class BoxIndex:
 
     @property
     def n_boxes(self) -> int:
-        if self._count is None:
-            self._count = self.boxes.count()
         return self._count
 
     def nodes(self) -> tuple[DataFrame, DataFrame]:

@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from focalrules.functions.itemsets import items_of
 
 MOST_SUMS = 200
+#: Grouping sets in one aggregation; code for more doesn't compile into one method.
+MOST_SHAPES = 64
 MOST_BROADCAST = 1_000_000
 
 
@@ -20,8 +22,9 @@ def by_grouping(sets: DataFrame, cells: DataFrame, attrs: list[str]) -> DataFram
     chosen = [[F.col(a) for a, on in zip(attrs, p) if on == "1"] for p in sorted(shapes)]
     if not chosen:
         return sets.select(*attrs).limit(0).withColumn("cnt", F.lit(0).cast("long"))
-    counted = cells.groupingSets(chosen, *(F.col(a) for a in attrs)).agg(F.sum("cnt").cast("long").alias("cnt"))
-    return _matched(sets, counted, attrs)
+    some = [chosen[at : at + MOST_SHAPES] for at in range(0, len(chosen), MOST_SHAPES)]
+    counted = [cells.groupingSets(x, *(F.col(a) for a in attrs)).agg(F.sum("cnt").cast("long").alias("cnt")) for x in some]
+    return _matched(sets, reduce(DataFrame.unionByName, counted), attrs)
 
 
 def _matched(sets: DataFrame, counted: DataFrame, attrs: list[str]) -> DataFrame:
@@ -114,8 +117,9 @@ def by_items(sets: DataFrame, cells: DataFrame, attrs: list[str]) -> DataFrame:
 
 
 def auto(sets: DataFrame, cells: DataFrame, attrs: list[str], n_sets: int | None = None) -> DataFrame:
-    """Grouping while attribute combinations are few, else batches."""
-    return by_grouping(sets, cells, attrs) if len(attrs) <= 12 else by_batches(sets, cells, attrs)
+    """Grouping while attribute combinations are few, or the sets (n_sets, where known) too many to send; else batches."""
+    few = len(attrs) <= 12 or n_sets is not None and n_sets > MOST_BROADCAST
+    return by_grouping(sets, cells, attrs) if few else by_batches(sets, cells, attrs)
 
 
 WAYS = {"sums": by_sums, "grouping": by_grouping, "batches": by_batches, "bitmaps": by_bitmaps, "items": by_items}

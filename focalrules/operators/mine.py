@@ -78,11 +78,11 @@ def levelwise(rel: Relation, cells: DataFrame, min_count: int, max_level: int |
 
     Two sets that agree but for their last items (in attribute order) give a candidate.
     """
-    from focalrules.operators.count import by_grouping
+    from focalrules.operators.count import auto
 
     attrs = rel.attrs
     place = F.create_map(*(x for i, a in enumerate(attrs) for x in (F.lit(a), F.lit(i))))
-    level = checkpointed(by_grouping(_singles(rel, cells), cells, attrs).filter(F.col("cnt") >= min_count))
+    level = checkpointed(auto(_singles(rel, cells), cells, attrs).filter(F.col("cnt") >= min_count))
     out, n = [level], 1
     while n < (max_level or len(attrs)) and not level.isEmpty():
         sets = level.select(items_of(attrs).alias("items"))
@@ -94,7 +94,7 @@ def levelwise(rel: Relation, cells: DataFrame, min_count: int, max_level: int |
         if n > 1:
             parts = splits(wide, attrs).filter(F.size(F.split("part", ";")) == n)
             wide = parts.join(sets.select(F.col("set").alias("part")), "part", "left_semi").groupBy(*attrs).count().filter(F.col("count") == n + 1).select(*attrs)
-        level = checkpointed(by_grouping(checkpointed(wide), cells, attrs).filter(F.col("cnt") >= min_count))
+        level = checkpointed(auto(checkpointed(wide), cells, attrs).filter(F.col("cnt") >= min_count))
         out.append(level)
         n += 1
     return reduce(DataFrame.unionByName, out).withColumn("level", level_of(attrs)).select(*attrs, "cnt", "level")

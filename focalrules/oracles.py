@@ -81,11 +81,42 @@ def closed_local(rel: str, req: Request, primary_bp: int | None = 100) -> str:
     return f"{local_sets(rel, req, primary_bp)}, z AS (SELECT * FROM e WHERE NOT EXISTS (SELECT 1 FROM e s WHERE s.cnt = e.cnt AND s.level > e.level AND {inside(a, 'e', 's')}))"
 
 
+def frequent_up_to(rel: str, bp: int, most: int) -> str:
+    """Frequent sets of up to `most` items, by grouping sets of just those."""
+    from itertools import combinations
+
+    a = attrs_of(rel)
+    sets = ", ".join(f"({', '.join(x)})" for n in range(1, most + 1) for x in combinations(a, n))
+    return f"WITH r AS ({rows_of(rel)}), q AS (SELECT {', '.join(a)}, {level(a)} AS level, count(*) AS cnt FROM r GROUP BY GROUPING SETS ({sets}) HAVING {share(bp)}) SELECT {key(a)} AS itemset, level, cnt FROM q"
+
+
+def globally_closed(rel: str) -> str:
+    """CTE z of a local_sets text: its sets that are closed in the whole relation."""
+    a = attrs_of(rel)
+    return f", z AS (SELECT * FROM e WHERE NOT EXISTS (SELECT 1 FROM g s WHERE s.cnt = e.global_cnt AND s.level > e.level AND {inside(a, 'e', 's')}))"
+
+
+def record_tests(rel: str, primary_bp: int, requests: list[tuple[str, Request]]) -> str:
+    """Candidates of three plans times focal records, for every request."""
+    parts = []
+    for name, req in requests:
+        masks = {a: f"(SELECT bit_or(1::BIGINT << (k - 1)) FROM (SELECT DISTINCT {a} AS v, c_{a} AS k FROM c) WHERE v IN ({', '.join(repr(x) for x in v)}))" for a, v in req.within.items()}
+        meet = " AND ".join(f"(mask_{a} & {m}) <> 0" for a, m in masks.items()) or "TRUE"
+        held = " AND ".join(f"(mask_{a} & ~{m}) = 0" for a, m in masks.items()) or "TRUE"
+        n = f"(SELECT count(*) FROM r WHERE {req.sql()})"
+        enough = f"cnt * 10000 >= {req.supp_bp} * {n}"
+        for plan, where in (("basic", meet), ("supported", f"{meet} AND {enough}"), ("split", f"{meet} AND {enough} AND NOT ({held})")):
+            parts.append(f"SELECT '{name}' AS request, '{plan}' AS plan, (SELECT count(*) FROM b WHERE {where}) * {n} AS record_tests")
+    return f"WITH {boxed(rel, primary_bp)} " + " UNION ALL ".join(parts)
+
+
 def rules(rel: str, req: Request, primary_bp: int | None = 100, basis: str = "closed", head: str = "WITH ", tail: str = "") -> str:
     a = list(req.over or attrs_of(rel))
     rest = f"concat_ws(';', {', '.join(f"CASE WHEN x.{p} IS NULL THEN '{p}=' || b.{p} END" for p in a)})"
-    bodies = "z" if basis == "closed" else "e"
+    bodies = "e" if basis == "all" else "z"
+    least = f" AND NOT EXISTS (SELECT 1 FROM e y WHERE y.cnt = x.cnt AND y.level < x.level AND {inside(a, 'y', 'x')})" if basis == "minimal" else ""
+    ctes = local_sets(rel, req, primary_bp) + globally_closed(rel) if basis == "global" else closed_local(rel, req, primary_bp)
     n = "(SELECT count(*) FROM d)"
-    return f"""{head}{closed_local(rel, req, primary_bp)}{tail}
+    return f"""{head}{ctes}{tail}
 SELECT x.k AS antecedent, {rest} AS consequent, b.cnt AS n_body, x.cnt AS n_ante, {n} AS n_dq, b.cnt * 10000 // {n} AS supp_bp, b.cnt * 10000 // x.cnt AS conf_bp
-FROM {bodies} b JOIN e x ON x.level < b.level AND {inside(a, 'x', 'b')} WHERE b.cnt * 10000 >= {req.conf_bp} * x.cnt"""
+FROM {bodies} b JOIN e x ON x.level < b.level AND {inside(a, 'x', 'b')} WHERE b.cnt * 10000 >= {req.conf_bp} * x.cnt{least}"""

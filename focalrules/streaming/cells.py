@@ -5,6 +5,9 @@ Given timestamps have no zone; they are cast, for watermarks need an instant. Ro
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,11 +53,52 @@ def add_counts(boxes: DataFrame, batch_cells: DataFrame, attrs: list[str]) -> Da
     return boxes.select(*attrs, "cnt").unionByName(grown).groupBy(*attrs).agg(F.sum("cnt").cast("long").alias("cnt"))
 
 
-def run_once(df: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
-    """All that is there now, through the streaming engine, as a table in memory; for tests and small states."""
-    writer = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = writer.start()
-    query.awaitTermination()
-    return df.sparkSession.table(name)
+def _folder(spark: SparkSession, name: str) -> str:
+    """A new folder below the one that executors and driver share."""
+    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="streams-")
+    return f"{shared}/{name}-{uuid.uuid4().hex}"
+
+
+def run_once(df: DataFrame, name: str, mode: str = "complete") -> DataFrame:
+    """All that is there now, through the streaming engine: each batch's state replaces the former one as Parquet, nothing goes to the driver."""
+    at = _folder(df.sparkSession, name)
+    write = lambda batch, number: batch.write.mode("overwrite").parquet(f"{at}/state")
+    df.writeStream.foreachBatch(write).option("checkpointLocation", f"{at}/log").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.read.parquet(f"{at}/state")
+
+
+def upkeep(rows: DataFrame, attrs: list[str], folder: str) -> None:
+    """Keep a store of cells up from a stream of records (attribute columns): each batch's cells are added to the last version's.
+
+    Versions are numbered by batch, so a batch that runs again after a failure writes the same version from the same one before it.
+    """
+    spark = rows.sparkSession
+
+    def add(batch: DataFrame, number: int) -> None:
+        new = batch.groupBy(*attrs).agg(F.count("*").alias("cnt"))
+        if number > 0:
+            new = add_cells(spark.read.parquet(f"{folder}/cells/{number - 1}"), new, attrs)
+        new.write.mode("overwrite").parquet(f"{folder}/cells/{number}")
+
+    rows.writeStream.foreachBatch(add).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start().awaitTermination()
+
+
+def latest(spark: SparkSession, folder: str) -> DataFrame:
+    """The last version of the cells."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/cells")
+    found = at.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(at)
+    return spark.read.parquet(f"{folder}/cells/{max(int(x.getPath().getName()) for x in found)}")
+
+
+def running_counts(items: DataFrame) -> DataFrame:
+    """item, cnt of a stream of items, in state of our own: one long for each item."""
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def add(key, frames, state):
+        import pandas as pd
+
+        n = (state.get[0] if state.exists else 0) + sum(len(x) for x in frames)
+        state.update((n,))
+        yield pd.DataFrame({"item": [key[0]], "cnt": [n]})
+
+    return items.groupBy("item").applyInPandasWithState(add, "item string, cnt long", "n long", "update", GroupStateTimeout.NoTimeout)
