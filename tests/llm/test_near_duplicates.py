@@ -65,6 +65,28 @@ def test_chains_through_linked_members_in_a_large_bucket(spark):
     assert found(spark, texts, 1) == classes(texts, 1)
 
 
+def crowd_of_unlike_texts(pairs, copies):
+    """Texts of one passage and 30 own words, 30 edits apart where 29 are a link: both of a pair share one word more, copies of the first have one edit."""
+    rng, passage, texts = random.Random(6), [f"p{i}" for i in range(118)], []
+    for t in range(pairs):
+        at, own, other = rng.randrange(30), *([f"{side}{t}x{i}" for i in range(30)] for side in "vw")
+        other[at] = own[at]
+        texts += [[*passage, *own], [*passage, *other]]
+    return [" ".join(x) for x in [*texts, *(edited(texts[0][:118], 1 / 118, rng, 0) + texts[0][118:] for _ in range(copies))]]
+
+
+@pytest.mark.parametrize("options", [{}, {"block": 8}])
+def test_links_that_only_crowded_buckets_hold(spark, options):
+    """Finer sketches of such texts are crowded too; with small blocks, the copies are a component of several blocks."""
+    texts = crowd_of_unlike_texts(60, 30)
+    want = classes(texts, 4)
+    assert sum(len(c) == 2 for c in want) > 40 and max(map(len, want)) == 32
+    rows = om.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), sketches=4, k=3, picks=4, **options).collect()
+    of = {r.doc_id: r.class_id for r in rows}
+    assert [c for c in want if len({of[i] for i in c}) > 1] == []
+    assert all(of[i] in (0, i - i % 2) for i in of) and len({*of.values()}) == 60
+
+
 @pytest.mark.parametrize("words, edits", [(5, 1), (6, 1), (8, 1), (10, 2), (14, 2), (20, 4), (30, 6), (40, 8), (60, 12), (60, 9), (60, 6), (60, 3), (200, 40), (200, 30), (200, 10)])
 def test_recall_of_scattered_edits(spark, words, edits):
     """Pairs at edit similarity 0.8 to 0.95 that are put in one class, out of 200; one word more or less where edits is 1."""
