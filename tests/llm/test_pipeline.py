@@ -18,3 +18,14 @@ def test_stages(spark, tmp_path):
     kept, mixed = seen["decontamination"], seen["mixing"]
     assert mixed.join(kept, "doc_id", "left_anti").count() == 0 and mixed.groupBy("doc_id").count().filter("count > 2").count() == 0
     assert seen["sharding"].count() == mixed.count() and seen["sharding"].select("shard", "slot").distinct().count() == mixed.count()
+
+
+def test_one_of_each_in_a_crowd(spark):
+    """Pairs that only crowded buckets hold (29 of 148 words apart, 30 from all others) leave one document each."""
+    passage, texts = " ".join(f"p{i}" for i in range(118)), []
+    for t in range(60):
+        own, other = ([f"{side}{t}x{i}" for i in range(30)] for side in "vw")
+        other[t % 30] = own[t % 30]
+        texts += [" ".join([passage, *own]), " ".join([passage, *other])]
+    docs = spark.createDataFrame([(i, x, "en", "web", len(x)) for i, x in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r.doc_id for r in pipeline.one_of_each(spark, docs, SF).collect()) == list(range(0, 120, 2))
