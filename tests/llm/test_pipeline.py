@@ -1,3 +1,7 @@
+import random
+
+import pytest
+
 import corpus_pipeline as pipeline
 from focalrules.llm import decontaminate, order_minhash
 
@@ -29,3 +33,22 @@ def test_one_of_each_in_a_crowd(spark):
         texts += [" ".join([passage, *own]), " ".join([passage, *other])]
     docs = spark.createDataFrame([(i, x, "en", "web", len(x)) for i, x in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
     assert sorted(r.doc_id for r in pipeline.one_of_each(spark, docs, SF).collect()) == list(range(0, 120, 2))
+
+
+@pytest.mark.parametrize("words, edits, more", [(40, 7, 1), (41, 8, 0), (60, 12, 0), (200, 40, 0)])
+def test_one_of_each_with_scattered_edits(spark, words, edits, more):
+    """Pairs at the limit (0.8): no number of words from which on, or across which, partners are mostly found by runs of words alone."""
+    rng, texts = random.Random(words), []
+    for t in range(300):
+        a = [f"t{t}x{i}" for i in range(words)]
+        b = list(a)
+        for at in rng.sample(range(len(b)), edits):
+            b[at] += "e"
+        for i in range(more):
+            b.insert(rng.randrange(len(b)), f"m{t}x{i}")
+        assert order_minhash.similarity(a, b) > 0
+        texts += [" ".join(a), " ".join(b)]
+    docs = spark.createDataFrame([(i, x, "en", "web", len(x)) for i, x in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = {r.doc_id for r in pipeline.one_of_each(spark, docs, SF).collect()}
+    print(f"{words} words, {edits} edits, {more} more: {len(kept) - 300} of 300 pairs kept twice")
+    assert set(range(0, 600, 2)) <= kept and len(kept) <= 306
