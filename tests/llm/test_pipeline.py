@@ -1,4 +1,5 @@
 import random
+import time
 
 import pytest
 
@@ -52,3 +53,20 @@ def test_one_of_each_with_scattered_edits(spark, words, edits, more):
     kept = {r.doc_id for r in pipeline.one_of_each(spark, docs, SF).collect()}
     print(f"{words} words, {edits} edits, {more} more: {len(kept) - 300} of 300 pairs kept twice")
     assert set(range(0, 600, 2)) <= kept and len(kept) <= 306
+
+
+def test_one_of_each_leaves_no_shuffle_files(spark):
+    """Shuffle files of steps that are written go at once, not when the driver collects its garbage; what the session says of them stays."""
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    left = lambda: {name for x in str(files.getAllFiles().mkString("\n")).splitlines() if (name := x.rpartition("/")[2]).startswith("shuffle_")}
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select(*pipeline.COLUMNS)
+    before, said = left(), spark.conf.get(order_minhash._DROP, None)
+    kept = pipeline.one_of_each(spark, docs, SF)
+    for _ in range(50):  # they are removed in the background
+        if not left() - before:
+            break
+        time.sleep(0.2)
+    print(f"{len(left() - before)} shuffle files left")
+    assert not left() - before and spark.conf.get(order_minhash._DROP, None) == said
+    rows = kept.count()
+    assert 0 < rows < docs.count() and kept.count() == rows  # the same rows again, from what is in the checkpoints
