@@ -6,8 +6,9 @@ multi-index cuts fingerprints into 8 blocks; two fingerprints within distance 23
 is filed under all block values within 2 bits, and looking up a window's 8 blocks finds all items within the radius. Those are verified by
 the weighted similarity sum(min) / sum(max) over shingle counts, at least `similarity`.
 
-A window that shares too few shingles with the benchmark as a whole can't reach the similarity with any item, so no fingerprint is made
-for it; that is a bound, not a sample. Windows of equal shingles are fingerprinted once, however many documents hold them. DataFrame
+A window that shares too few shingles with the items of its size together can't reach the similarity with any of them, so no fingerprint is
+made for it. Nor can a text hold such a window if too few of every few shingles (`_stride`) are the benchmark's, so only texts that pass are
+looked through shingle by shingle. Both are bounds, not samples. Windows of equal shingles are fingerprinted once, however many documents hold them. DataFrame
 functions only. The benchmark is worked through in blocks of at most block_shingles shingles, so what a plan holds is bounded.
 
 Cases: null and empty texts and items have no shingle and match nothing; texts are used whole; rows that repeat give one result (of the best
@@ -17,6 +18,7 @@ ignored.
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 from itertools import combinations
 
@@ -39,6 +41,10 @@ def _shingles(words: str, k: int) -> str:
     return f"if(size({words}) < {k}, cast(array() as array<bigint>), transform(sequence(0, size({words}) - {k}), i -> {hashed}))"
 
 
+def _in(value: str, hashes: set[int]) -> str:
+    return f"{value} IN ({', '.join(f'{h}L' if h > -(2**63) else 'bigint(-9223372036854775808)' for h in sorted(hashes))})"
+
+
 def _needed(width: str, n: str, similarity: float) -> str:
     """Shingles that a window of that width must share with an item of n shingles to be similar."""
     return f"cast(ceil({similarity} * ({width} + {n}) / {1 + similarity} - 1e-9) as int)"
@@ -52,24 +58,41 @@ def items_of(benchmark: DataFrame, shingle: int = 5, id_col: str = "item_id", te
     return items.select("item_id", "k", "shingles", F.size("shingles").alias("n"), F.expr(_SIMHASH.format("shingles")).alias("fingerprint"))
 
 
+def _stride(sizes: list[int], similarity: float) -> tuple[int, int]:
+    """The widest step (8 at most) at whose multiples every similar window of those sizes holds known shingles, and how many at least.
+
+    A window of width w holds floor(w / step) multiples or more, and all but w - needed of its shingles are known. From step 2 on that bound
+    falls as w grows, so the widest windows decide.
+    """
+    for step in range(8, 1, -1):
+        least = min(2 * similarity * n / (1 + similarity) - n + (n - step + 1) / step for n in sizes)
+        if least > 1e-6:
+            return step, math.ceil(least - 1e-6)
+    return 1, 1
+
+
 def _windows(docs: DataFrame, items: DataFrame, k: int, similarity: float) -> DataFrame:
-    """Windows (doc_id, text_hash, n, start, grams) that share enough shingles with the given items together."""
-    known = [r[0] for r in items.select(F.explode("shingles").alias("h")).distinct().collect()]
-    sizes = sorted(r[0] for r in items.select("n").distinct().collect())
-    in_set = f"x IN ({', '.join(f'{h}L' if h > -(2**63) else 'bigint(-9223372036854775808)' for h in known)})"
-    grams = docs.select("doc_id", "text_hash", F.expr(_shingles("words", k)).alias("grams"))
-    hits = grams.withColumn("hits", F.expr(f"filter(transform(grams, (x, i) -> if({in_set}, i, -1)), i -> i >= 0)"))
-    least = min(-(-similarity * n // 1) for n in sizes)  # the narrowest window for the smallest item
-    # not a filter: it would be pushed down and work out the words anew for every shingle
-    some = F.expr(f"if(size(hits) >= {max(1, int(least * 0.999))}, array(named_struct('grams', grams, 'hits', hits)), array())")
-    kept = checkpointed(hits.select("doc_id", "text_hash", F.explode(some).alias("at")).select("doc_id", "text_hash", "at.grams", "at.hits"))
-    sized = kept.select("doc_id", "text_hash", "grams", "hits", F.explode(F.array(*map(F.lit, sizes))).alias("n"))
-    sized = sized.withColumn("width", F.expr("least(n, size(grams))")).withColumn("need", F.expr(_needed("width", "n", similarity)))
+    """Windows (doc_id, text_hash, n, start, grams) that share enough shingles with the given items of n shingles together."""
+    known: dict[int, set[int]] = {}
+    for n, h in items.select("n", F.explode("shingles")).distinct().collect():
+        known.setdefault(n, set()).add(h)
+    step, least = _stride(sorted(known), similarity)
+    every = _in("xxhash64(" + ", ".join(f"words[i + {j}]" for j in range(k)) + ")", set().union(*known.values()))
+    seen = f"size(filter(sequence(0, size(words) - {k}, {step}), i -> {every}))"
+    # not filters: they would be pushed down and work out the words anew for every shingle
+    some = F.expr(f"if(if(size(words) < {k}, 0, {seen}) >= {least}, array(words), array())")
+    texts = docs.select("doc_id", "text_hash", F.explode(some).alias("words"))
+    grams = texts.select("doc_id", "text_hash", F.expr(_shingles("words", k)).alias("grams"))
+    hits = grams.withColumn("hits", F.expr(f"filter(sequence(0, size(grams) - 1), i -> {_in('grams[i]', set().union(*known.values()))})"))
+    by_size = ", ".join(f"named_struct('n', {n}, 'hits', filter(hits, i -> {_in('grams[i]', known[n])}))" for n in sorted(known))
+    enough = F.expr(f"filter(array({by_size}), s -> size(s.hits) >= {_needed('least(s.n, size(grams))', 's.n', similarity)})")
+    kept = checkpointed(hits.select("doc_id", "text_hash", "grams", F.explode(enough).alias("at")).select("doc_id", "text_hash", "grams", "at.n", "at.hits"))
+    sized = kept.withColumn("width", F.expr("least(n, size(grams))")).withColumn("need", F.expr(_needed("width", "n", similarity)))
     first, last = "hits[j]", "hits[j + need - 1]"
     low = f"greatest(0, {last} - width + 1, if(j > 0, hits[j - 1] + 1, 0))"
     high = f"least({first}, size(grams) - width)"
     starts = f"flatten(transform(sequence(0, size(hits) - need), j -> if({last} - {first} < width and {low} <= {high}, sequence({low}, {high}), cast(array() as array<int>))))"
-    found = sized.filter("width >= need and size(hits) >= need").select("doc_id", "text_hash", "n", "width", "grams", F.explode(F.expr(starts)).alias("start"))
+    found = sized.filter("width >= need").select("doc_id", "text_hash", "n", "width", "grams", F.explode(F.expr(starts)).alias("start"))
     return found.select("doc_id", "text_hash", "n", "start", F.expr("slice(grams, start + 1, width)").alias("grams"))
 
 
