@@ -18,6 +18,8 @@ from focalrules.sources.relations import Relation
 
 #: Up to so many boxes one task reads them; stages of many tasks would cost more than their work.
 SMALL = 20_000
+#: Up to so many (cell, shape) pairs one task counts the cells, and nothing of a single request is shuffled.
+SMALL_PAIRS = 4_000_000
 
 
 @dataclass
@@ -104,7 +106,7 @@ def leaf_of(boxes: DataFrame, rel: Relation, fanout: int = 64) -> DataFrame:
 
 def overlaps(rel: Relation, within: dict) -> Column:
     """Whether a box or node meets the request's values in every range attribute."""
-    return reduce(Column.__and__, (F.col(f"mask_{a}").bitwiseAND(F.lit(rel.mask(a, v)).cast("long")) != 0 for a, v in within.items()), F.lit(True))
+    return F.expr(" AND ".join(f"(`mask_{a}` & {rel.mask(a, v)}L) <> 0" for a, v in within.items()) or "true")
 
 
 def descend(tree: DataFrame, leaves: DataFrame, rel: Relation, within: dict, least: int = 0) -> DataFrame:
@@ -145,9 +147,13 @@ class BoxIndex:
         self._nodes: tuple[DataFrame, DataFrame] | None = None
         self._held: list[DataFrame] = []
         self._shapes: list[int] | None = None
+        self._sizes: dict[tuple, int] = {}
         if self.layout.fits:
             self.boxes = self.boxes.withColumn("code", self.layout.code({a: F.col(a) for a in self.rel.attrs}))
-            self.cells = checkpointed(self.layout.cells()).persist()
+            cells = checkpointed(self.layout.cells())
+            self.pairs = cells.count() << len(self.rel.attrs)
+            self.few = self.pairs <= SMALL_PAIRS
+            self.cells = (cells.coalesce(1) if self.few else cells).persist()
         boxes = checkpointed(self.boxes)
         self._count = boxes.count()
         self.boxes = (boxes.coalesce(1) if self._count <= SMALL else boxes).persist()
@@ -167,6 +173,16 @@ class BoxIndex:
     def n_boxes(self) -> int:
         return self._count
 
+    def focal_size(self, req) -> int:
+        """Focal records of a request. The cells of an index don't change, so they are summed once for the same values (the last 1,000 are kept)."""
+        at = tuple(sorted((a, tuple(sorted(set(v)))) for a, v in req.within.items()))
+        if at not in self._sizes:
+            if len(self._sizes) >= 1_000:
+                self._sizes.pop(next(iter(self._sizes)))
+            cells = self.cells if self.layout.fits else self.rel.cells
+            self._sizes[at] = int(cells.filter(req.holds()).agg(F.coalesce(F.sum("cnt"), F.lit(0))).first()[0])
+        return self._sizes[at]
+
     def nodes(self) -> tuple[DataFrame, DataFrame]:
         """The boxes with their leaf and the nodes above, packed once for all requests."""
         if self._nodes is None:

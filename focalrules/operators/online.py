@@ -35,8 +35,7 @@ def supported_search(index: BoxIndex, req: Request, n_dq: int) -> DataFrame:
 
 def classify(cands: DataFrame, rel: Relation, req: Request) -> DataFrame:
     """rel: contained (all records of the set are focal), partial, or disjoint."""
-    outside = lambda a, v: F.col(f"mask_{a}").bitwiseAND(F.bitwise_not(F.lit(rel.mask(a, v)).cast("long"))) == 0
-    inside = reduce(Column.__and__, (outside(a, v) for a, v in req.within.items()), F.lit(True))
+    inside = F.expr(" AND ".join(f"(`mask_{a}` & ~{rel.mask(a, v)}L) = 0" for a, v in req.within.items()) or "true")
     return cands.withColumn("rel", F.when(~overlaps(rel, req.within), "disjoint").when(inside, "contained").otherwise("partial"))
 
 
@@ -98,10 +97,9 @@ RULE_NUMBERS = ("n_body", "n_ante", "n_dq", "supp_bp", "conf_bp")
 
 def confirmed(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:
     """Rows (n_body, n_ante) that reach both thresholds, with floors of the shares in basis points."""
-    n = F.lit(n_dq).cast("long")
-    kept = rules.filter((F.col("n_body") * 10_000 >= F.lit(req.supp_bp) * n) & (F.col("n_body") * 10_000 >= F.lit(req.conf_bp) * F.col("n_ante")))
-    bp = lambda of: F.expr(f"cast(n_body * 10000 div {of} as long)")
-    return kept.withColumns({"n_body": F.col("n_body").cast("long"), "n_ante": F.col("n_ante").cast("long"), "n_dq": n}).withColumns({"supp_bp": bp("n_dq"), "conf_bp": bp("n_ante")})
+    kept = rules.filter(f"n_body * 10000 >= {req.supp_bp} * {n_dq}L AND n_body * 10000 >= {req.conf_bp} * n_ante")
+    bp = lambda of: f"cast(cast(n_body as long) * 10000 div {of} as long)"
+    return kept.selectExpr("* EXCEPT (n_body, n_ante)", "cast(n_body as long) AS n_body", "cast(n_ante as long) AS n_ante", f"{n_dq}L AS n_dq", f"{bp(f'{n_dq}L')} AS supp_bp", f"{bp('n_ante')} AS conf_bp")
 
 
 def confirm(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:

@@ -46,7 +46,10 @@ class Layout:
 
     def shape(self, code: str) -> Column:
         """The fields that a long (SQL) uses."""
-        return F.expr(" + ".join(f"if(({code}) & {m}L <> 0, {m}L, 0L)" for m in self.field.values()))
+        return F.expr(self.shape_sql(code))
+
+    def shape_sql(self, code: str) -> str:
+        return " + ".join(f"if(({code}) & {m}L <> 0, {m}L, 0L)" for m in self.field.values())
 
     def mask(self, attrs) -> int:
         return sum(self.field[a] for a in attrs)
@@ -87,10 +90,10 @@ def under(layout: Layout, cells: DataFrame, shapes: list[int]) -> DataFrame:
     """code, cnt: what each cell (code, cnt) holds under each of the shapes."""
     if not shapes:
         return cells.select("code", "cnt").limit(0)
-    each = cells.select("code", "cnt", F.explode(F.expr(longs(shapes))).alias("_m"))
+    each = cells.selectExpr("code", "cnt", f"explode({longs(shapes)}) AS _m")
     if layout.nulls:  # a cell without an item of the shape holds no set of it
-        each = each.filter(layout.shape("code & _m") == F.col("_m"))
-    return each.select(F.expr("code & _m").alias("code"), "cnt")
+        each = each.filter(f"{layout.shape_sql('code & _m')} = _m")
+    return each.selectExpr("code & _m AS code", "cnt")
 
 
 def count(layout: Layout, sets: DataFrame, cells: DataFrame, shapes: list[int], n_sets: int | None = None) -> DataFrame:
@@ -108,15 +111,15 @@ def cube(layout: Layout, cells: DataFrame, attrs, least: int) -> DataFrame:
 
 def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False) -> DataFrame:
     """The sets' columns and `part`, for every non-empty proper subset (with `whole`, the set itself too) of each."""
-    each = sets.withColumn("_m", F.explode(F.expr(longs(layout.shapes(attrs)))))  # no higher-order function: stays in generated code
-    held = each.filter(layout.shape("code & _m") == F.col("_m"))
-    return (held if whole else held.filter("code & _m <> code")).withColumn("part", F.expr("code & _m")).drop("_m")
+    each = sets.selectExpr("*", f"explode({longs(layout.shapes(attrs))}) AS _m")  # no higher-order function: stays in generated code
+    held = each.filter(f"{layout.shape_sql('code & _m')} = _m" + ("" if whole else " AND code & _m <> code"))
+    return held.selectExpr("* EXCEPT (_m)", "code & _m AS part")
 
 
 def closed_in(layout: Layout, counted: DataFrame, attrs) -> DataFrame:
     """The sets (code, n_local) without a strict superset among them of the same count."""
-    above = parts(layout, counted, attrs).groupBy("part").agg(F.max("n_local").alias("most"))
-    return counted.join(above.withColumnRenamed("part", "code"), "code", "left").filter("most is null or most < n_local").select("code", "n_local")
+    above = parts(layout, counted, attrs).groupBy(F.col("part").alias("code")).agg(F.max("n_local").alias("most"))
+    return counted.join(above, "code", "left").filter("most is null or most < n_local").select("code", "n_local")
 
 
 def restrict(layout: Layout, cands: DataFrame, over, scope: str) -> DataFrame:

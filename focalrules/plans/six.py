@@ -51,7 +51,7 @@ def run(name: str, index: BoxIndex, req: Request, item_scope: str = "project", b
     """
     rel = index.rel
     req = req.checked(rel)
-    n_dq = online.focal_size(rel, req)
+    n_dq = index.focal_size(req)
     if not n_dq:
         return _empty(index)
     reuse = name == "scratch" if reuse is None else reuse
@@ -97,7 +97,7 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
             survivors = packed.count(layout, partial, focal, shapes, index.n_boxes).filter(F.col("n_local") >= least)
             known = counted = online.union(contained, survivors)
         elif "merged" in name and basis == "closed" and not reuse:
-            asked = packed.parts(layout, cands.select("code"), over, whole=True).select(F.col("part").alias("code"))
+            asked = packed.parts(layout, cands.select("code"), over, whole=True).selectExpr("part AS code")
             known = packed.count(layout, asked, focal, below, index.n_boxes)  # bodies and antecedents at once
             counted = known.join(cands.select("code"), "code", "left_semi").filter(F.col("n_local") >= least)
         else:
@@ -105,20 +105,21 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
             known = counted = known.filter(F.col("n_local") >= least)
     if name != "scratch" or scope == "primary":
         counted = index.hold(counted)
+        if index.few:
+            counted = counted.coalesce(1)  # it is one partition, but the planner can't tell that of a cached plan
     stages["E"] = counted
     if basis == "all":
         bodies = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("code")).agg(F.max("n_local").alias("n_local"))
     else:
         bodies = packed.closed_in(layout, counted, over) if closed_in == "focal" else counted
     stages["focal"] = bodies
-    each = packed.parts(layout, bodies, over).select(F.col("part").alias("ante"), F.col("code").alias("body"), F.col("n_local").alias("n_body"))
+    each = packed.parts(layout, bodies, over).selectExpr("part AS ante", "code AS body", "n_local AS n_body")
     if reuse:
         ante = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("ante")).agg(F.max("n_local").alias("n_ante"))
     elif "merged" in name and basis == "closed":
-        ante = known.select(F.col("code").alias("ante"), F.col("n_local").alias("n_ante"))
+        ante = known.selectExpr("code AS ante", "n_local AS n_ante")
     else:
-        asked = each.select(F.col("ante").alias("code"))
-        ante = packed.count(layout, asked, focal, below, index.n_boxes).select(F.col("code").alias("ante"), F.col("n_local").alias("n_ante"))
+        ante = packed.count(layout, each.selectExpr("ante AS code"), focal, below, index.n_boxes).selectExpr("code AS ante", "n_local AS n_ante")
     kept = online.confirmed(each.join(ante, "ante"), n_dq, req)
     rules = kept.select(layout.key("ante").alias("antecedent"), layout.key("body - ante").alias("consequent"), *online.RULE_NUMBERS)
     if basis == "minimal":
