@@ -101,3 +101,27 @@ def test_recall_of_scattered_edits(spark, words, edits):
     recall = sum(r.class_size == 2 and r.class_id == r.doc_id for r in rows) / 200
     print(f"recall {words} words {edits} edits: {recall:.3f}")
     assert recall >= (0.97 if words <= 40 else 0.9)
+
+
+def test_sketches_are_as_defined_and_mixed_once(monkeypatch):
+    """Words are hashed as words_in gives them, repeats are labelled, the least k-mers are those of full mixing, which isn't run for every seed."""
+    odd = ["", "  ", "One", "a_b-C9é", "K ı İ ß", "x\x1cy\x0bz\x00w", "1_000 under_score", "the cat the cat the cat sat", "日本 語 αβγ ΑΒΓ"]
+    texts = [*odd, " ".join(str(i * i % 37) for i in range(300)), " ".join(f"é{i * i % 91}" for i in range(500))]
+    seeds, mixed = om._mixed(np.arange(1, 33, dtype=np.uint64) * om._M3), om._mixed
+    for text in texts:
+        words = om._hashed(text)
+        assert words.tolist() == [om._WordHashes()[w] for w in om.words_in(text)]
+        for k, picks in ((1, 6), (2, 3)):
+            grams = om.labelled_grams(words, k)
+            assert len(set(grams.tolist())) == len(grams) == max(len(words) - min(k, len(words)) + 1, 0) * bool(len(words))
+            want = []
+            for at, seed in enumerate(seeds):
+                value = np.array([at], np.uint64)
+                for i in sorted(np.argsort(mixed(grams ^ seed))[:picks].tolist()):
+                    value = mixed(value * om._M3 + grams[i])
+                want.append(int(value.view(np.int64)[0]))
+            done = []
+            monkeypatch.setattr(om, "_mixed", lambda x: done.append(x.size) or mixed(x))
+            assert om.sketch(words, seeds, k, picks).tolist() == (want if len(words) else [])
+            monkeypatch.setattr(om, "_mixed", mixed)
+            assert sum(done) <= 2 * len(words) + picks * len(seeds)  # not words times seeds
