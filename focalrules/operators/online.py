@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from focalrules.functions.itemsets import key_of, level_of, splits
 from focalrules.operators import count, mine
 from focalrules.operators.boxes import BoxIndex, overlaps
+from focalrules.operators.packed import number
 from focalrules.plans.request import Request
 from focalrules.sources.relations import Relation
 
@@ -97,7 +98,7 @@ RULE_NUMBERS = ("n_body", "n_ante", "n_dq", "supp_bp", "conf_bp")
 
 def confirmed(rules: DataFrame, n_dq: int, req: Request) -> DataFrame:
     """Rows (n_body, n_ante) that reach both thresholds, with floors of the shares in basis points."""
-    kept = rules.filter(f"n_body * 10000 >= {req.supp_bp} * {n_dq}L AND n_body * 10000 >= {req.conf_bp} * n_ante")
+    kept = rules.filter(f"n_body * 10000 >= {number(req.supp_bp * n_dq, 'n_body')} AND n_body * 10000 >= {number(req.conf_bp, 'n_ante')} * n_ante")
     bp = lambda of: f"cast(cast(n_body as long) * 10000 div {of} as long)"
     return kept.selectExpr("* EXCEPT (n_body, n_ante)", "cast(n_body as long) AS n_body", "cast(n_ante as long) AS n_ante", f"{n_dq}L AS n_dq", f"{bp(f'{n_dq}L')} AS supp_bp", f"{bp('n_ante')} AS conf_bp")
 

@@ -83,7 +83,14 @@ def _text(x: str) -> str:
 
 
 def longs(values: list[int]) -> str:
-    return f"array({', '.join(f'{x}L' for x in values)})"
+    """An array of longs (SQL), folded into one literal: a tree with a node for each of them would be analysed again at every step of a plan."""
+    return f"cast(split('{','.join(map(str, values))}', ',') as array<bigint>)" if values else "cast(array() as array<bigint>)"
+
+
+def number(value: int, row: str) -> str:
+    """A request's number (SQL) beside a long column that isn't null. Plain numbers are written into generated code, which would then be compiled
+    anew for every request; an element of an array isn't, so requests that differ in numbers only share their code."""
+    return f"element_at({longs([value])}, cast({row} & 0L as int) + 1)"
 
 
 def under(layout: Layout, cells: DataFrame, shapes: list[int]) -> DataFrame:
@@ -106,7 +113,7 @@ def count(layout: Layout, sets: DataFrame, cells: DataFrame, shapes: list[int],
 
 def cube(layout: Layout, cells: DataFrame, attrs, least: int) -> DataFrame:
     """code, n_local of every set over some attributes in at least `least` records."""
-    return under(layout, cells, layout.shapes(attrs)).groupBy("code").agg(F.sum("cnt").cast("long").alias("n_local")).filter(F.col("n_local") >= least)
+    return under(layout, cells, layout.shapes(attrs)).groupBy("code").agg(F.sum("cnt").cast("long").alias("n_local")).filter(f"n_local >= {number(least, 'n_local')}")
 
 
 def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False) -> DataFrame:
@@ -117,9 +124,10 @@ def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False) -> DataFr
 
 
 def closed_in(layout: Layout, counted: DataFrame, attrs) -> DataFrame:
-    """The sets (code, n_local) without a strict superset among them of the same count."""
-    above = parts(layout, counted, attrs).groupBy(F.col("part").alias("code")).agg(F.max("n_local").alias("most"))
-    return counted.join(above, "code", "left").filter("most is null or most < n_local").select("code", "n_local")
+    """The sets (code, n_local) without a strict superset among them of the same count: one aggregation, in which a set meets its supersets."""
+    own, above = "max(if(part = code, n_local, null)) AS own", "max(if(part = code, null, n_local)) AS above"
+    most = parts(layout, counted, attrs, whole=True).groupBy("part").agg(F.expr(own), F.expr(above))
+    return most.filter("own is not null and (above is null or above < own)").selectExpr("part AS code", "own AS n_local")
 
 
 def restrict(layout: Layout, cands: DataFrame, over, scope: str) -> DataFrame:

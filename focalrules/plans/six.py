@@ -68,22 +68,29 @@ def _found(index: BoxIndex, req: Request, least: int, search: str) -> DataFrame:
         leaves, nodes = index.nodes()
         return descend(nodes, leaves, index.rel, req.within, least)
     found = online.search(index, req)
-    return found.filter(F.col("cnt") >= least) if least > 1 else found
+    return found.filter(f"cnt >= {packed.number(least, 'cnt')}") if least > 1 else found
 
 
 def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse, search) -> PlanResult:
     """Sets as longs. Counting reads the focal cells once in E, once more in V; once in VS; not at all for contained sets."""
     rel, layout, over = index.rel, index.layout, req.over
     least = mine.least_count(n_dq, req.supp_bp)
+    enough = f"n_local >= {packed.number(least, 'n_local')}"
+    near = F.broadcast if index.pairs <= packed.MOST_BROADCAST else lambda sets: sets  # sets are fewer than pairs
     focal = index.cells.filter(req.holds()).select("code", "cnt")
     shapes = sorted({x & layout.mask(over) for x in index.shapes} - {0})
     below = sorted({y for x in shapes for y in layout.shapes(a for a in rel.attrs if layout.field[a] & x)})
     stages: dict[str, DataFrame] = {}
+
+    def held(sets):
+        sets = index.hold(sets)
+        return sets.coalesce(1) if index.few else sets  # it is one partition, but the planner can't tell that of a cached plan
+
     if name == "scratch":
         counted = packed.cube(layout, focal, over, least)
         if scope == "primary":
             stored = packed.count(layout, counted, index.cells, layout.shapes(over), index.n_boxes).filter(F.col("n_local") >= index.least)
-            counted = counted.join(stored.select("code"), "code", "left_semi")
+            counted = counted.join(near(stored.select("code")), "code", "left_semi")
         known = counted
     else:
         supported = name not in ("basic", "merged")
@@ -91,22 +98,20 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
         stages["SS" if supported else "S"] = found
         cands = packed.restrict(layout, online.classify(found, rel, req).select("code", "cnt", "rel"), over, item_scope)
         if name == "split":
-            contained = cands.filter((F.col("rel") == "contained") & (F.col("cnt") >= least)).select("code", F.col("cnt").alias("n_local"))
+            contained = cands.filter(f"rel = 'contained' and cnt >= {packed.number(least, 'cnt')}").select("code", F.col("cnt").alias("n_local"))
             partial = cands.filter("rel = 'partial'")
             stages |= {"contained": contained, "partial": partial}
-            survivors = packed.count(layout, partial, focal, shapes, index.n_boxes).filter(F.col("n_local") >= least)
+            survivors = packed.count(layout, partial, focal, shapes, index.n_boxes).filter(enough)
             known = counted = online.union(contained, survivors)
         elif "merged" in name and basis == "closed" and not reuse:
             asked = packed.parts(layout, cands.select("code"), over, whole=True).selectExpr("part AS code")
-            known = packed.count(layout, asked, focal, below, index.n_boxes)  # bodies and antecedents at once
-            counted = known.join(cands.select("code"), "code", "left_semi").filter(F.col("n_local") >= least)
+            known = held(packed.count(layout, asked, focal, below, index.n_boxes))  # bodies and antecedents at once
+            counted = known.join(near(cands.select("code")), "code", "left_semi").filter(enough)
         else:
             known = packed.count(layout, cands, focal, shapes, index.n_boxes)
-            known = counted = known.filter(F.col("n_local") >= least)
-    if name != "scratch" or scope == "primary":
-        counted = index.hold(counted)
-        if index.few:
-            counted = counted.coalesce(1)  # it is one partition, but the planner can't tell that of a cached plan
+            known = counted = known.filter(enough)
+    if known is counted and (name != "scratch" or scope == "primary"):
+        known = counted = held(counted)
     stages["E"] = counted
     if basis == "all":
         bodies = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("code")).agg(F.max("n_local").alias("n_local"))
@@ -120,7 +125,7 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
         ante = known.selectExpr("code AS ante", "n_local AS n_ante")
     else:
         ante = packed.count(layout, each.selectExpr("ante AS code"), focal, below, index.n_boxes).selectExpr("code AS ante", "n_local AS n_ante")
-    kept = online.confirmed(each.join(ante, "ante"), n_dq, req)
+    kept = online.confirmed(each.join(near(ante), "ante"), n_dq, req)
     rules = kept.select(layout.key("ante").alias("antecedent"), layout.key("body - ante").alias("consequent"), *online.RULE_NUMBERS)
     if basis == "minimal":
         rules = online.minimal_antecedents(rules)
