@@ -1,11 +1,14 @@
 """The grid queries run every request by every plan."""
 
+from types import SimpleNamespace
+
 import pytest
 
 from focalrules import catalog
-from focalrules.plans import six, workloads
+from focalrules.plans import measures, six, workloads
 
 SF = "/root/testdata/sf0.001"
+MEASURES, LENGTHS = {"majority": measures.majority, "qerror": workloads.estimates}, {"majority": 12, "qerror": 36}
 
 
 @pytest.fixture
@@ -33,3 +36,15 @@ def test_measures_of_the_grid_run_it_once(spark, runs):
     of = {name: catalog.QUERIES[f"grid_{name}_docs"](spark, SF).collect() for name in ("accuracy", "regret", "fixed_plan_regret", "gain", "majority", "times")}
     assert len(runs) == 1 and [(r.numerator, r.denominator) for r in of["accuracy"]] == [(36, 36)] * 2
     assert len(of["regret"]) == 36 and all(r.extra == 0 for r in of["regret"]) and len(of["fixed_plan_regret"]) == len(of["gain"]) == 6
+
+
+@pytest.mark.parametrize("name, rel", [("majority", "order_lines6")])
+def test_measures_without_seconds_run_no_plan(spark, monkeypatch, name, rel):
+    """They ran all 216 plans, whose seconds they don't read; what they say is what they say of the whole log."""
+    ran = []
+    monkeypatch.setattr(six, "run", lambda plan, *x, **y: ran.append(plan) or SimpleNamespace(rules=SimpleNamespace(count=lambda: 0)))
+    monkeypatch.setattr(catalog, "_logs", {})
+    found = catalog.QUERIES[f"grid_{name}_{rel}"](spark, SF).collect()
+    assert not ran and len(found) == LENGTHS[name]
+    log = catalog.QUERIES[f"work_grid_{rel}"](spark, SF)
+    assert len(ran) == 37 * 6 and sorted(found) == sorted(MEASURES[name](log).collect()) == sorted(catalog.QUERIES[f"grid_{name}_{rel}"](spark, SF).collect())
