@@ -38,7 +38,7 @@ def test_measures_of_the_grid_run_it_once(spark, runs):
     assert len(of["regret"]) == 36 and all(r.extra == 0 for r in of["regret"]) and len(of["fixed_plan_regret"]) == len(of["gain"]) == 6
 
 
-@pytest.mark.parametrize("name, rel", [("majority", "order_lines6"), ("majority", "visits"), ("majority", "docs"), ("qerror", "order_lines6")])
+@pytest.mark.parametrize("name, rel", [("majority", "order_lines6"), ("majority", "visits"), ("majority", "docs"), ("qerror", "order_lines6"), ("qerror", "visits")])
 def test_measures_without_seconds_run_no_plan(spark, monkeypatch, name, rel):
     """They ran all 216 plans, whose seconds they don't read; what they say is what they say of the whole log."""
     ran = []
