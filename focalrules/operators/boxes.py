@@ -106,7 +106,12 @@ def leaf_of(boxes: DataFrame, rel: Relation, fanout: int = 64) -> DataFrame:
 
 def overlaps(rel: Relation, within: dict) -> Column:
     """Whether a box or node meets the request's values in every range attribute."""
-    return F.expr(" AND ".join(f"(`mask_{a}` & {rel.mask(a, v)}L) <> 0" for a, v in within.items()) or "true")
+    return F.expr(meets(rel, within))
+
+
+def meets(rel: Relation, within: dict) -> str:
+    """The same as SQL."""
+    return " AND ".join(f"(`mask_{a}` & {rel.mask(a, v)}L) <> 0" for a, v in within.items()) or "true"
 
 
 def descend(tree: DataFrame, leaves: DataFrame, rel: Relation, within: dict, least: int = 0) -> DataFrame:
@@ -157,6 +162,8 @@ class BoxIndex:
         boxes = checkpointed(self.boxes)
         self._count = boxes.count()
         self.boxes = (boxes.coalesce(1) if self._count <= SMALL else boxes).persist()
+        if self.layout.fits and self.few and self._count <= SMALL:
+            self.layout.near = "shuffle_hash"  # both sides are one partition, so nothing is shuffled: a plan is one task, where each broadcast is a job
 
     @property
     def least(self) -> int:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from focalrules.functions.itemsets import key_of, level_of, splits
 from focalrules.operators import count, mine
-from focalrules.operators.boxes import BoxIndex, overlaps
+from focalrules.operators.boxes import BoxIndex, meets, overlaps
 from focalrules.operators.packed import number
 from focalrules.plans.request import Request
 from focalrules.sources.relations import Relation
@@ -36,8 +36,8 @@ def supported_search(index: BoxIndex, req: Request, n_dq: int) -> DataFrame:
 
 def classify(cands: DataFrame, rel: Relation, req: Request) -> DataFrame:
     """rel: contained (all records of the set are focal), partial, or disjoint."""
-    inside = F.expr(" AND ".join(f"(`mask_{a}` & ~{rel.mask(a, v)}L) = 0" for a, v in req.within.items()) or "true")
-    return cands.withColumn("rel", F.when(~overlaps(rel, req.within), "disjoint").when(inside, "contained").otherwise("partial"))
+    inside = " AND ".join(f"(`mask_{a}` & ~{rel.mask(a, v)}L) = 0" for a, v in req.within.items()) or "true"
+    return cands.selectExpr("*", f"CASE WHEN NOT ({meets(rel, req.within)}) THEN 'disjoint' WHEN {inside} THEN 'contained' ELSE 'partial' END AS rel")
 
 
 def restrict_items(cands: DataFrame, rel: Relation, over: tuple[str, ...], scope: str = "project") -> DataFrame:

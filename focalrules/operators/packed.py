@@ -17,6 +17,8 @@ from focalrules.sources.relations import Relation
 MOST_BITS, MOST_ATTRS = 62, 12
 #: Sets up to this number are broadcast (16 bytes each); more are joined by a shuffle.
 MOST_BROADCAST = 1_000_000
+N_LOCAL = "cast(sum(cnt) as long) AS n_local"
+PART = ("* EXCEPT (_s, _m)", "code & _m AS part")
 
 
 class Layout:
@@ -24,6 +26,7 @@ class Layout:
 
     def __init__(self, rel: Relation):
         self.rel, at = rel, 0
+        self.near = "broadcast"  # how few sets reach the rows that they are joined with
         self.shift, self.field = {}, {}
         for a in rel.attrs:
             bits = max(1, len(rel.domains[a]).bit_length())
@@ -71,13 +74,21 @@ class Layout:
 
     def key(self, code: str) -> Column:
         """'attr=value;...' of a long (SQL)."""
-        return F.expr(f"concat_ws(';', {', '.join(f'concat({_text(a + "=")}, {self._label(a, code)})' for a in self.rel.attrs)})")
+        return F.expr(self.key_sql(code))
+
+    def key_sql(self, code: str) -> str:
+        return f"concat_ws(';', {', '.join(f'concat({_text(a + "=")}, {self._label(a, code)})' for a in self.rel.attrs)})"
 
     def cells(self) -> DataFrame:
         """The relation's cells with their long."""
         return self.rel.cells.select(*self.rel.attrs, "cnt", self.code({a: F.col(a) for a in self.rel.attrs}).alias("code"))
 
 
+def holds(within: dict[str, tuple[str, ...]]) -> str:
+    """Whether a cell is focal (SQL); as columns it would take a call to the JVM for each value."""
+    return " AND ".join(f"`{a}` IN ({', '.join(map(_text, values))})" for a, values in within.items()) or "true"
+
+
 def _text(x: str) -> str:
     return "'" + x.replace("\\", "\\\\").replace("'", "\\'") + "'"
 
@@ -107,20 +118,20 @@ def count(layout: Layout, sets: DataFrame, cells: DataFrame, shapes: list[int],
     """code, n_local of the sets (code) in the cells: sets are met while cells are read, so only what is asked for is aggregated."""
     asked = sets.select("code").distinct()
     if n_sets is not None and n_sets <= MOST_BROADCAST:
-        asked = F.broadcast(asked)
-    return under(layout, cells, shapes).join(asked, "code").groupBy("code").agg(F.sum("cnt").cast("long").alias("n_local"))
+        asked = asked.hint(layout.near)
+    met = under(layout, cells, shapes).join(asked, "code").groupBy("code").agg(F.expr(N_LOCAL))
+    return met.coalesce(1) if layout.near == "shuffle_hash" else met  # the planner loses sight of that behind a join
 
 
 def cube(layout: Layout, cells: DataFrame, attrs, least: int) -> DataFrame:
     """code, n_local of every set over some attributes in at least `least` records."""
-    return under(layout, cells, layout.shapes(attrs)).groupBy("code").agg(F.sum("cnt").cast("long").alias("n_local")).filter(f"n_local >= {number(least, 'n_local')}")
+    return under(layout, cells, layout.shapes(attrs)).groupBy("code").agg(F.expr(N_LOCAL)).filter(f"n_local >= {number(least, 'n_local')}")
 
 
-def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False) -> DataFrame:
-    """The sets' columns and `part`, for every non-empty proper subset (with `whole`, the set itself too) of each."""
-    each = sets.selectExpr("*", f"explode({longs(layout.shapes(attrs))}) AS _m")  # no higher-order function: stays in generated code
-    held = each.filter(f"{layout.shape_sql('code & _m')} = _m" + ("" if whole else " AND code & _m <> code"))
-    return held.selectExpr("* EXCEPT (_m)", "code & _m AS part")
+def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False, columns: tuple[str, ...] = PART) -> DataFrame:
+    """The sets' columns and `part` (or other `columns`), for every non-empty proper subset (with `whole`, the set itself too) of each."""
+    each = sets.selectExpr("*", f"{layout.shape_sql('code')} AS _s", f"explode({longs(layout.shapes(attrs))}) AS _m")  # no higher-order function: stays in generated code
+    return each.filter("_s & _m = _m" + ("" if whole else " AND _s <> _m")).selectExpr(*columns)
 
 
 def closed_in(layout: Layout, counted: DataFrame, attrs) -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from focalrules.operators import mine, online, packed
-from focalrules.operators.boxes import BoxIndex, descend
+from focalrules.operators.boxes import BoxIndex, descend, meets
 from focalrules.plans.request import Request
 from focalrules.session import checkpointed
 
@@ -67,8 +67,7 @@ def _found(index: BoxIndex, req: Request, least: int, search: str) -> DataFrame:
     if search == "tree":
         leaves, nodes = index.nodes()
         return descend(nodes, leaves, index.rel, req.within, least)
-    found = online.search(index, req)
-    return found.filter(f"cnt >= {packed.number(least, 'cnt')}") if least > 1 else found
+    return index.boxes.filter(f"({meets(index.rel, req.within)})" + (f" AND cnt >= {packed.number(least, 'cnt')}" if least > 1 else ""))
 
 
 def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse, search) -> PlanResult:
@@ -76,8 +75,8 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
     rel, layout, over = index.rel, index.layout, req.over
     least = mine.least_count(n_dq, req.supp_bp)
     enough = f"n_local >= {packed.number(least, 'n_local')}"
-    near = F.broadcast if index.pairs <= packed.MOST_BROADCAST else lambda sets: sets  # sets are fewer than pairs
-    focal = index.cells.filter(req.holds()).select("code", "cnt")
+    near = (lambda sets: sets.hint(layout.near)) if index.few or index.pairs <= packed.MOST_BROADCAST else lambda sets: sets  # sets are fewer than pairs
+    focal = index.cells.filter(packed.holds(req.within))
     shapes = sorted({x & layout.mask(over) for x in index.shapes} - {0})
     below = sorted({y for x in shapes for y in layout.shapes(a for a in rel.attrs if layout.field[a] & x)})
     stages: dict[str, DataFrame] = {}
@@ -89,24 +88,28 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
     if name == "scratch":
         counted = packed.cube(layout, focal, over, least)
         if scope == "primary":
-            stored = packed.count(layout, counted, index.cells, layout.shapes(over), index.n_boxes).filter(F.col("n_local") >= index.least)
+            stored = packed.count(layout, counted, index.cells, layout.shapes(over), index.n_boxes).filter(f"n_local >= {index.least}L")
             counted = counted.join(near(stored.select("code")), "code", "left_semi")
         known = counted
     else:
         supported = name not in ("basic", "merged")
         found = _found(index, req, least if supported else 0, search)
+        if search == "tree" and index.few:
+            found = found.coalesce(1)
         stages["SS" if supported else "S"] = found
-        cands = packed.restrict(layout, online.classify(found, rel, req).select("code", "cnt", "rel"), over, item_scope)
+        cands = packed.restrict(layout, online.classify(found, rel, req), over, item_scope)
         if name == "split":
-            contained = cands.filter(f"rel = 'contained' and cnt >= {packed.number(least, 'cnt')}").select("code", F.col("cnt").alias("n_local"))
+            contained = cands.filter(f"rel = 'contained' and cnt >= {packed.number(least, 'cnt')}").selectExpr("code", "cnt AS n_local")
             partial = cands.filter("rel = 'partial'")
             stages |= {"contained": contained, "partial": partial}
             survivors = packed.count(layout, partial, focal, shapes, index.n_boxes).filter(enough)
             known = counted = online.union(contained, survivors)
         elif "merged" in name and basis == "closed" and not reuse:
-            asked = packed.parts(layout, cands.select("code"), over, whole=True).selectExpr("part AS code")
+            asked = packed.parts(layout, cands, over, whole=True, columns=("code & _m AS code",))
             known = held(packed.count(layout, asked, focal, below, index.n_boxes))  # bodies and antecedents at once
-            counted = known.join(near(cands.select("code")), "code", "left_semi").filter(enough)
+            own = cands.select("code")  # broadcast, for Spark moves this join below the one partition that held sets are made
+            own = F.broadcast(own) if index.few else near(own)
+            counted = known.join(own, "code", "left_semi").filter(enough)
         else:
             known = packed.count(layout, cands, focal, shapes, index.n_boxes)
             known = counted = known.filter(enough)
@@ -118,7 +121,7 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
     else:
         bodies = packed.closed_in(layout, counted, over) if closed_in == "focal" else counted
     stages["focal"] = bodies
-    each = packed.parts(layout, bodies, over).selectExpr("part AS ante", "code AS body", "n_local AS n_body")
+    each = packed.parts(layout, bodies, over, columns=("code & _m AS ante", "code AS body", "n_local AS n_body"))
     if reuse:
         ante = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("ante")).agg(F.max("n_local").alias("n_ante"))
     elif "merged" in name and basis == "closed":
@@ -126,7 +129,7 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
     else:
         ante = packed.count(layout, each.selectExpr("ante AS code"), focal, below, index.n_boxes).selectExpr("code AS ante", "n_local AS n_ante")
     kept = online.confirmed(each.join(near(ante), "ante"), n_dq, req)
-    rules = kept.select(layout.key("ante").alias("antecedent"), layout.key("body - ante").alias("consequent"), *online.RULE_NUMBERS)
+    rules = kept.selectExpr(f"{layout.key_sql('ante')} AS antecedent", f"{layout.key_sql('body - ante')} AS consequent", *online.RULE_NUMBERS)
     if basis == "minimal":
         rules = online.minimal_antecedents(rules)
     return PlanResult(rules, lambda: counted.select(*(c.alias(a) for a, c in layout.labels("code").items()), "n_local"), n_dq, stages)
