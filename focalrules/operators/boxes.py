@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from focalrules.functions.itemsets import key_of, level_of, splits
 from focalrules.operators import count, mine
 from focalrules.operators.packed import Layout
+from focalrules.operators.text import Text
 from focalrules.session import checkpointed
 from focalrules.sources.relations import Relation
 
@@ -164,6 +165,7 @@ class BoxIndex:
         self.boxes = (boxes.coalesce(1) if self._count <= SMALL else boxes).persist()
         if self.layout.fits and self.few and self._count <= SMALL:
             self.layout.near = "shuffle_hash"  # both sides are one partition, so nothing is shuffled: a plan is one task, where each broadcast is a job
+        self.texts = {"boxes": Text.of(self.boxes)} | ({"cells": Text.of(self.cells)} if self.layout.fits else {})
 
     @property
     def least(self) -> int:

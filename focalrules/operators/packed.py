@@ -12,12 +12,14 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from focalrules.operators.text import Text, grouped
 from focalrules.sources.relations import Relation
 
 MOST_BITS, MOST_ATTRS = 62, 12
 #: Sets up to this number are broadcast (16 bytes each); more are joined by a shuffle.
 MOST_BROADCAST = 1_000_000
 N_LOCAL = "cast(sum(cnt) as long) AS n_local"
+Rows = DataFrame | Text  # of both or all tables that a function is given
 PART = ("* EXCEPT (_s, _m)", "code & _m AS part")
 
 
@@ -104,49 +106,49 @@ def number(value: int, row: str) -> str:
     return f"element_at({longs([value])}, cast({row} & 0L as int) + 1)"
 
 
-def under(layout: Layout, cells: DataFrame, shapes: list[int]) -> DataFrame:
+def under(layout: Layout, cells: Rows, shapes: list[int]) -> Rows:
     """code, cnt: what each cell (code, cnt) holds under each of the shapes."""
     if not shapes:
-        return cells.select("code", "cnt").limit(0)
+        return cells.select("code", "cnt").filter("false")
     each = cells.selectExpr("code", "cnt", f"explode({longs(shapes)}) AS _m")
     if layout.nulls:  # a cell without an item of the shape holds no set of it
         each = each.filter(f"{layout.shape_sql('code & _m')} = _m")
     return each.selectExpr("code & _m AS code", "cnt")
 
 
-def count(layout: Layout, sets: DataFrame, cells: DataFrame, shapes: list[int], n_sets: int | None = None) -> DataFrame:
+def count(layout: Layout, sets: Rows, cells: Rows, shapes: list[int], n_sets: int | None = None) -> Rows:
     """code, n_local of the sets (code) in the cells: sets are met while cells are read, so only what is asked for is aggregated."""
     asked = sets.select("code").distinct()
     if n_sets is not None and n_sets <= MOST_BROADCAST:
         asked = asked.hint(layout.near)
-    met = under(layout, cells, shapes).join(asked, "code").groupBy("code").agg(F.expr(N_LOCAL))
+    met = grouped(under(layout, cells, shapes).join(asked, "code"), "code", N_LOCAL)
     return met.coalesce(1) if layout.near == "shuffle_hash" else met  # the planner loses sight of that behind a join
 
 
-def cube(layout: Layout, cells: DataFrame, attrs, least: int) -> DataFrame:
+def cube(layout: Layout, cells: Rows, attrs, least: int) -> Rows:
     """code, n_local of every set over some attributes in at least `least` records."""
-    return under(layout, cells, layout.shapes(attrs)).groupBy("code").agg(F.expr(N_LOCAL)).filter(f"n_local >= {number(least, 'n_local')}")
+    return grouped(under(layout, cells, layout.shapes(attrs)), "code", N_LOCAL).filter(f"n_local >= {number(least, 'n_local')}")
 
 
-def parts(layout: Layout, sets: DataFrame, attrs, whole: bool = False, columns: tuple[str, ...] = PART) -> DataFrame:
+def parts(layout: Layout, sets: Rows, attrs, whole: bool = False, columns: tuple[str, ...] = PART) -> Rows:
     """The sets' columns and `part` (or other `columns`), for every non-empty proper subset (with `whole`, the set itself too) of each."""
     each = sets.selectExpr("*", f"{layout.shape_sql('code')} AS _s", f"explode({longs(layout.shapes(attrs))}) AS _m")  # no higher-order function: stays in generated code
     return each.filter("_s & _m = _m" + ("" if whole else " AND _s <> _m")).selectExpr(*columns)
 
 
-def closed_in(layout: Layout, counted: DataFrame, attrs) -> DataFrame:
+def closed_in(layout: Layout, counted: Rows, attrs) -> Rows:
     """The sets (code, n_local) without a strict superset among them of the same count: one aggregation, in which a set meets its supersets."""
     own, above = "max(if(part = code, n_local, null)) AS own", "max(if(part = code, null, n_local)) AS above"
-    most = parts(layout, counted, attrs, whole=True).groupBy("part").agg(F.expr(own), F.expr(above))
+    most = grouped(parts(layout, counted, attrs, whole=True), "part", own, above)
     return most.filter("own is not null and (above is null or above < own)").selectExpr("part AS code", "own AS n_local")
 
 
-def restrict(layout: Layout, cands: DataFrame, over, scope: str) -> DataFrame:
+def restrict(layout: Layout, cands: Rows, over, scope: str) -> Rows:
     """code, cnt, rel of the candidates with item attributes only: strict drops sets with others, project cuts them down and keeps the closure's."""
     mask = layout.mask(over)
     if scope == "strict":
-        return cands.filter(F.col("code").bitwiseAND(F.lit(~mask).cast("long")) == 0)
+        return cands.filter(f"code & {~mask}L = 0")
     if len(over) == len(layout.rel.attrs):
         return cands
-    cut = cands.select(F.col("code").bitwiseAND(F.lit(mask).cast("long")).alias("code"), F.struct("cnt", "rel").alias("x")).filter("code <> 0")
-    return cut.groupBy("code").agg(F.max_by("x", "x.cnt").alias("x")).select("code", "x.cnt", "x.rel")
+    cut = cands.selectExpr(f"code & {mask}L AS code", "struct(cnt, rel) AS x").filter("code <> 0")
+    return grouped(cut, "code", "max_by(x, x.cnt) AS x").selectExpr("code", "x.cnt", "x.rel")

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from focalrules.operators import mine, online, packed
 from focalrules.operators.boxes import BoxIndex, descend, meets
+from focalrules.operators.text import Text, grouped
 from focalrules.plans.request import Request
 from focalrules.session import checkpointed
 
@@ -62,40 +63,43 @@ def run(name: str, index: BoxIndex, req: Request, item_scope: str = "project", b
     return _wide(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse, search, miner)
 
 
-def _found(index: BoxIndex, req: Request, least: int, search: str) -> DataFrame:
+def _found(index: BoxIndex, req: Request, least: int, search: str, boxes: DataFrame | Text) -> DataFrame | Text:
     """Boxes that meet the request and reach a count."""
     if search == "tree":
         leaves, nodes = index.nodes()
         return descend(nodes, leaves, index.rel, req.within, least)
-    return index.boxes.filter(f"({meets(index.rel, req.within)})" + (f" AND cnt >= {packed.number(least, 'cnt')}" if least > 1 else ""))
+    return boxes.filter(f"({meets(index.rel, req.within)})" + (f" AND cnt >= {packed.number(least, 'cnt')}" if least > 1 else ""))
 
 
 def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse, search) -> PlanResult:
-    """Sets as longs. Counting reads the focal cells once in E, once more in V; once in VS; not at all for contained sets."""
+    """Sets as longs. Counting reads the focal cells once in E, once more in V; once in VS; not at all for contained sets.
+
+    A plan is two texts, one up to the sets that are held and one of the rules.
+    """
     rel, layout, over = index.rel, index.layout, req.over
     least = mine.least_count(n_dq, req.supp_bp)
     enough = f"n_local >= {packed.number(least, 'n_local')}"
     near = (lambda sets: sets.hint(layout.near)) if index.few or index.pairs <= packed.MOST_BROADCAST else lambda sets: sets  # sets are fewer than pairs
-    focal = index.cells.filter(packed.holds(req.within))
+    focal = index.texts["cells"].filter(packed.holds(req.within))
     shapes = sorted({x & layout.mask(over) for x in index.shapes} - {0})
     below = sorted({y for x in shapes for y in layout.shapes(a for a in rel.attrs if layout.field[a] & x)})
     stages: dict[str, DataFrame] = {}
 
     def held(sets):
-        sets = index.hold(sets)
+        sets = Text.of(index.hold(sets.df))
         return sets.coalesce(1) if index.few else sets  # it is one partition, but the planner can't tell that of a cached plan
 
     if name == "scratch":
         counted = packed.cube(layout, focal, over, least)
         if scope == "primary":
-            stored = packed.count(layout, counted, index.cells, layout.shapes(over), index.n_boxes).filter(f"n_local >= {index.least}L")
+            stored = packed.count(layout, counted, index.texts["cells"], layout.shapes(over), index.n_boxes).filter(f"n_local >= {index.least}L")
             counted = counted.join(near(stored.select("code")), "code", "left_semi")
         known = counted
     else:
         supported = name not in ("basic", "merged")
-        found = _found(index, req, least if supported else 0, search)
-        if search == "tree" and index.few:
-            found = found.coalesce(1)
+        found = _found(index, req, least if supported else 0, search, index.texts["boxes"])
+        if search == "tree":
+            found = Text.of(found.coalesce(1) if index.few else found)
         stages["SS" if supported else "S"] = found
         cands = packed.restrict(layout, online.classify(found, rel, req), over, item_scope)
         if name == "split":
@@ -103,12 +107,12 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
             partial = cands.filter("rel = 'partial'")
             stages |= {"contained": contained, "partial": partial}
             survivors = packed.count(layout, partial, focal, shapes, index.n_boxes).filter(enough)
-            known = counted = online.union(contained, survivors)
+            known = counted = contained.union(survivors.selectExpr("code", "n_local"))
         elif "merged" in name and basis == "closed" and not reuse:
             asked = packed.parts(layout, cands, over, whole=True, columns=("code & _m AS code",))
             known = held(packed.count(layout, asked, focal, below, index.n_boxes))  # bodies and antecedents at once
             own = cands.select("code")  # broadcast, for Spark moves this join below the one partition that held sets are made
-            own = F.broadcast(own) if index.few else near(own)
+            own = own.hint("broadcast") if index.few else near(own)
             counted = known.join(own, "code", "left_semi").filter(enough)
         else:
             known = packed.count(layout, cands, focal, shapes, index.n_boxes)
@@ -117,19 +121,19 @@ def _packed(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse,
         known = counted = held(counted)
     stages["E"] = counted
     if basis == "all":
-        bodies = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("code")).agg(F.max("n_local").alias("n_local"))
+        bodies = grouped(packed.parts(layout, counted, over, whole=True), "part", "max(n_local) AS n_local").selectExpr("part AS code", "n_local")
     else:
         bodies = packed.closed_in(layout, counted, over) if closed_in == "focal" else counted
     stages["focal"] = bodies
     each = packed.parts(layout, bodies, over, columns=("code & _m AS ante", "code AS body", "n_local AS n_body"))
     if reuse:
-        ante = packed.parts(layout, counted, over, whole=True).groupBy(F.col("part").alias("ante")).agg(F.max("n_local").alias("n_ante"))
+        ante = grouped(packed.parts(layout, counted, over, whole=True), "part", "max(n_local) AS n_ante").selectExpr("part AS ante", "n_ante")
     elif "merged" in name and basis == "closed":
         ante = known.selectExpr("code AS ante", "n_local AS n_ante")
     else:
         ante = packed.count(layout, each.selectExpr("ante AS code"), focal, below, index.n_boxes).selectExpr("code AS ante", "n_local AS n_ante")
     kept = online.confirmed(each.join(near(ante), "ante"), n_dq, req)
-    rules = kept.selectExpr(f"{layout.key_sql('ante')} AS antecedent", f"{layout.key_sql('body - ante')} AS consequent", *online.RULE_NUMBERS)
+    rules = kept.selectExpr(f"{layout.key_sql('ante')} AS antecedent", f"{layout.key_sql('body - ante')} AS consequent", *online.RULE_NUMBERS).df
     if basis == "minimal":
         rules = online.minimal_antecedents(rules)
     return PlanResult(rules, lambda: counted.select(*(c.alias(a) for a, c in layout.labels("code").items()), "n_local"), n_dq, stages)
@@ -145,7 +149,7 @@ def _wide(name, index, req, n_dq, item_scope, basis, closed_in, scope, reuse, se
         counted = checkpointed(online.mine_local(rel, req, n_dq, scope, index.least, miner))
     else:
         supported = name not in ("basic", "merged")
-        found = _found(index, req, least if supported else 0, search)
+        found = _found(index, req, least if supported else 0, search, index.boxes)
         stages["SS" if supported else "S"] = found
         cands = online.restrict_items(online.classify(found, rel, req), rel, req.over, item_scope)
         if "merged" in name and basis == "closed" and closed_in == "focal" and not reuse:
